@@ -13,6 +13,9 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 import xxhash
+import zstandard
+
+from ..sources.tables import plan_bytes
 
 SEPARATOR = np.zeros(256, bool)
 SEPARATOR[[0x20, *range(0x09, 0x0E)]] = True
@@ -107,3 +110,25 @@ def sliding_min(x: np.ndarray, width: int) -> np.ndarray:
         out = np.minimum(out[: len(out) - step], out[step:])
         have += step
     return out
+
+
+def pack(*arrays: np.ndarray | bytes, level: int = 1) -> bytes:
+    """Arrays as one compressed string."""
+    parts = [a if isinstance(a, bytes) else np.ascontiguousarray(a).tobytes() for a in arrays]
+    head = np.array([len(parts), *map(len, parts)], np.int64).tobytes()
+    return zstandard.ZstdCompressor(level=level).compress(b"".join([head, *parts]))
+
+
+def unpack(blob: bytes) -> list[memoryview]:
+    raw = memoryview(zstandard.ZstdDecompressor().decompress(blob))
+    n = int(np.frombuffer(raw[:8], np.int64)[0])
+    at, out = 8 * (n + 1), []
+    for size in np.frombuffer(raw[8 : 8 * (n + 1)], np.int64).tolist():
+        out.append(raw[at : at + size])
+        at += size
+    return out
+
+
+def buckets(df, each: int, least: int = 64) -> int:
+    """A number of buckets that grows with the size of df's files."""
+    return max(least, min(1 << 22, plan_bytes(df) // each + 1))
