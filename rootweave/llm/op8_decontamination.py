@@ -1,18 +1,18 @@
 """Benchmark decontamination by template canonicalisation, in DataFrame functions only.
 
-Words become templates: numbers, units and names turn into typed placeholders, the
-rest is lower-cased without outer punctuation. A benchmark item gives all its
-windows of `window` template words; a document gives every `window`-th one only,
-for a passage of 2 * window - 1 words always covers one of those whole. Equal
-hashes pair a document with an item at a shift. There the template words of the
-whole item are compared, and each slot is checked: one value of the item must
-stand for one value of the document throughout. Enough agreement, with consistent
-slots, is a leak, also when the question came with other numbers and names.
+Texts become templates: numbers, the units after them and names (capitalised words)
+turn into typed placeholders; the rest is lower-cased without punctuation. A
+benchmark item gives all its windows of `window` template words; a document gives
+every `window`-th one only, for a passage of 2 * window - 1 words always covers one
+of those whole. Equal hashes pair a document with an item at a shift. There the
+template words of the whole item are compared, and each slot is checked: one value
+of the item must stand for one value of the document throughout. Enough agreement
+with consistent slots is a leak, also when the question came with other numbers
+and names.
 
 Null and empty texts match nothing. Items of fewer than `SHORT` words claim no
-leak; those too short for a window use windows of `SHORT`. A row's own id names
-it: rows that share an id are one document here. Repeated items count each.
-Further columns are ignored.
+leak; those too short for a window use windows of `SHORT`. Rows that share an id are
+one document here. Repeated items count each. Further columns are ignored.
 """
 
 from __future__ import annotations
@@ -24,72 +24,65 @@ from ..sources.tables import table
 WINDOW, SHORT = 8, 3
 #: Agreeing words needed: a share of the item's words, and at least so many.
 SHARE, LEAST = 0.6, 5
-#: Benchmark windows, of 24 bytes, that may be broadcast; more are joined by shuffle.
-MOST_WINDOWS = 500_000
-UNITS = "%|°c|°f|mm|cm|m|km|mg|g|kg|t|ml|l|s|ms|min|h|hz|khz|mhz|ghz|w|kw|v|kb|mb|gb|tb|usd|eur|gbp|dollars?|euros?|cents?|hours?|minutes?|seconds?|days?|weeks?|months?|years?|meters?|metres?|miles?|feet|inches|grams?|kilograms?|pounds?|liters?|litres?"
+#: Benchmark windows, of 24 bytes, and words that may be broadcast; more are joined by shuffle.
+MOST_WINDOWS, MOST_WORDS = 500_000, 2_000_000
+#: Placeholders, from Unicode's private use area.
+NAME, NUMBER, UNIT = "\ue001", "\ue002", "\ue003"
+UNITS = "°c|°f|mm|cm|m|km|mg|g|kg|t|ml|l|s|ms|min|h|hz|khz|mhz|ghz|w|kw|v|kb|mb|gb|tb|usd|eur|gbp|dollars?|euros?|cents?|hours?|minutes?|seconds?|days?|weeks?|months?|years?|meters?|metres?|miles?|feet|inches|grams?|kilograms?|pounds?|liters?|litres?|percent"
 
 
-def split_words(text: Column) -> Column:
-    """Words of a text, as they stand."""
-    return F.filter(F.split(F.coalesce(text, F.lit("")), r"[\x20\x09-\x0D]+"), lambda w: w != "")
+def canonical(text: Column, values: bool = False) -> Column:
+    """The text's template, words parted by single spaces; with values, placeholders carry what they stand for."""
+    own = (lambda group: group) if values else (lambda group: "")
+    t = F.regexp_replace(F.coalesce(text, F.lit("")), r"(?<=\d)[.,:/](?=\d)", "")
+    t = F.regexp_replace(t, r"\p{Lu}(?<!\p{L}\p{Lu})\p{Ll}++(?!\p{L})", NAME + own("$0"))
+    t = F.regexp_replace(F.lower(t), rf"[^\p{{L}}\p{{N}}{NAME}]++", " ")
+    t = F.regexp_replace(t, rf"(\d++) ?({UNITS})(?![\p{{L}}\p{{N}}])", f"{NUMBER}{own('$1')} {UNIT}{own('$2')}")
+    return F.ltrim(F.regexp_replace(t, rf"\d++(?<![\p{{L}}{NUMBER}]\d{{1,30}})(?![\p{{L}}\p{{N}}])", NUMBER + own("$0")))
 
 
-def template(word: Column, before: Column | None = None) -> Column:
-    """The word's placeholder, or its bare lower-case form."""
-    bare = F.lower(F.regexp_replace(word, r"^[^\p{L}\p{N}%°$€£]+|[^\p{L}\p{N}%°]+$", ""))
-    return (
-        F.when(bare.rlike(r"^[$€£]?[+-]?\d[\d.,:/]*(?:st|nd|rd|th)?$"), F.lit("<num>"))
-        .when(bare.rlike(rf"^(?:{UNITS})$"), F.lit("<unit>"))
-        .when(bare.rlike(rf"^[$€£]?\d[\d.,]*(?:{UNITS})$"), F.lit("<num><unit>"))
-        .when(word.rlike(r"^[^\p{L}]*\p{Lu}\p{Ll}+[^\p{L}]*$"), F.lit("<name>"))
-        .otherwise(bare)
-    )
+def words_of(canon: Column) -> Column:
+    return F.filter(F.split(canon, " "), lambda w: w != "")
 
 
-def templates(words: Column) -> Column:
-    return F.transform(words, template)
+def strided(canon: Column, n: int) -> Column:
+    """Every n-th window of n words, each word with a space after it."""
+    return F.regexp_extract_all(F.concat(F.rtrim(canon), F.lit(" ")), F.lit(f"(?:[^ ]++ ){{{n}}}"), F.lit(0))
 
 
-def window_hash(words: Column, at: Column, n: int) -> Column:
-    """Hash of the n words from `at` (0-based)."""
-    return F.xxhash64(*[F.get(words, at + j) for j in range(n)])
-
-
-def every(words: Column, n: int) -> Column:
-    """Hashes of every n-th window of n words."""
-    return F.transform(F.sequence(F.lit(0), F.size(words) - n, F.lit(n)), lambda i: window_hash(words, i, n))
+def kind(word: Column) -> Column:
+    return F.when(word.substr(1, 1).isin(NAME, NUMBER, UNIT), word.substr(1, 1)).otherwise(word)
 
 
 def leaks(docs: DataFrame, benchmark: DataFrame, *, key: str = "doc_id", text: str = "text", item: str = "item_id", item_text: str = "text", window: int = WINDOW, share: float = SHARE) -> DataFrame:
     """(key, item, n_words, n_agree, n_slots): the documents that hold an item, and which."""
-    items = benchmark.select(F.col(item).alias("item"), split_words(F.col(item_text)).alias("raw")).filter(F.size("raw") >= SHORT)
-    items = items.select("item", "raw", templates(F.col("raw")).alias("tpl"))
+    items = benchmark.select(F.col(item).alias("item"), words_of(canonical(F.col(item_text), True)).alias("raw")).filter(F.size("raw") >= SHORT)
+    items = items.select("item", "raw", F.transform("raw", kind).alias("tpl"))
     tiers = [(window, F.size("raw") >= 2 * window - 1), (SHORT, F.size("raw") < 2 * window - 1)]
     used = [(n, items.filter(c)) for n, c in tiers]
     used = [(n, own) for n, own in used if not own.isEmpty()]
     if not used:
         return docs.select(F.col(key), F.lit(None).cast(benchmark.schema[item].dataType).alias(item), *[F.lit(0).alias(c) for c in ("n_words", "n_agree", "n_slots")]).filter("false")
     rows = docs.select(F.col(key).alias("id"), F.col(text).alias("text")).filter(F.col("text").isNotNull())
-    cut = rows.select("id", templates(split_words(F.col("text"))).alias("tpl"))
     found = []
     for n, own in used:
-        theirs = own.select("item", F.explode(F.sequence(F.lit(0), F.size("tpl") - n)).alias("at"), "tpl").select("item", "at", window_hash(F.col("tpl"), F.col("at"), n).alias("h"))
-        # words that are placeholders all through say nothing
-        ours = cut.filter(F.size("tpl") >= n).select("id", F.posexplode(every(F.col("tpl"), n)).alias("k", "h"))
+        theirs = own.select("item", F.size("raw").alias("n"), F.explode(F.sequence(F.lit(0), F.size("tpl") - n)).alias("at"), "tpl")
+        theirs = theirs.select("item", "n", "at", F.xxhash64(F.concat(F.array_join(F.slice("tpl", F.col("at") + 1, n), " "), F.lit(" "))).alias("h"))
+        ours = rows.select("id", F.posexplode(strided(canonical(F.col("text")), n)).alias("k", "w")).select("id", "k", F.xxhash64("w").alias("h"))
         side = F.broadcast(theirs) if theirs.count() <= MOST_WINDOWS else theirs
-        found.append(ours.join(side, "h").select("id", "item", (F.col("k") * n - F.col("at")).alias("shift")))
-    pairs = found[0] if len(found) == 1 else found[0].unionByName(found[1])
-    pairs = pairs.distinct()
-    asked = pairs.groupBy("id").agg(F.collect_set(F.struct("item", "shift")).alias("pairs"))
-    held = rows.join(asked, "id").select("id", "pairs", split_words(F.col("text")).alias("words"))
-    each = held.select("id", F.explode("pairs").alias("pair"), "words").select("id", "pair.item", "pair.shift", "words")
-    few = items.count() * 100 <= MOST_WINDOWS
-    sliced = each.join(F.broadcast(items.select("item", "raw")) if few else items.select("item", "raw"), "item").select("id", "item", "raw", F.greatest(F.col("shift"), F.lit(0)).alias("from"), "shift", F.slice("words", F.greatest(F.col("shift"), F.lit(0)) + 1, F.greatest(F.size("raw") + F.least(F.col("shift"), F.lit(0)), F.lit(0))).alias("here"))
-    sliced = sliced.select("id", "item", F.size("raw").alias("n_words"), F.arrays_zip(F.slice("raw", F.col("from") - F.col("shift") + 1, F.size("here")).alias("a"), F.col("here").alias("b")).alias("z"))
-    sliced = sliced.select("id", "item", "n_words", F.transform("z", lambda p: F.struct(F.lower(p["a"]).alias("a"), F.lower(p["b"]).alias("b"), template(p["a"]).alias("t"), (template(p["a"]) == template(p["b"])).alias("same"))).alias("z"))
-    agree = F.filter("z", lambda p: p["same"])
-    slots = F.array_distinct(F.transform(F.filter("z", lambda p: p["same"] & p["t"].startswith("<")), lambda p: F.struct(_bare(p["a"]).alias("a"), _bare(p["b"]).alias("b"))))
-    judged = sliced.select("id", "item", "n_words", F.size(agree).alias("n_agree"), slots.alias("slots"))
+        found.append(ours.join(side, "h").select("id", "item", "n", (F.col("k") * n - F.col("at")).alias("shift")))
+    pairs = (found[0] if len(found) == 1 else found[0].unionByName(found[1])).distinct()
+    asked = pairs.groupBy("id").agg(F.collect_list(F.struct("item", "n", "shift")).alias("pairs"))
+    held = rows.join(asked, "id").select("id", "pairs", words_of(canonical(F.col("text"), True)).alias("words"))
+    cut = lambda p: F.slice(F.col("words"), F.greatest(p["shift"], F.lit(0)) + 1, F.greatest(p["n"] + F.least(p["shift"], F.lit(0)), F.lit(0)))
+    each = held.select("id", F.explode(F.transform("pairs", lambda p: F.struct(p["item"].alias("item"), p["shift"].alias("shift"), cut(p).alias("here")))).alias("p")).select("id", "p.*")
+    small = items.agg(F.sum(F.size("raw"))).first()[0] <= MOST_WORDS
+    known = items.select("item", "raw")
+    each = each.join(F.broadcast(known) if small else known, "item")
+    each = each.select("id", "item", F.size("raw").alias("n_words"), F.arrays_zip(F.slice("raw", F.greatest(-F.col("shift"), F.lit(0)) + 1, F.size("here")).alias("a"), F.col("here").alias("b")).alias("z"))
+    agree = each.select("id", "item", "n_words", F.filter("z", lambda p: kind(p["a"]) == kind(p["b"])).alias("z"))
+    slots = F.array_distinct(F.filter("z", lambda p: kind(p["a"]) != p["a"]))
+    judged = agree.select("id", "item", "n_words", F.size("z").alias("n_agree"), slots.alias("slots"))
     consistent = F.size("slots") == F.size(F.array_distinct(F.transform("slots", lambda s: s["a"])))
     least = F.greatest(F.ceil(F.col("n_words") * share), F.least(F.lit(LEAST), F.col("n_words")))
     kept = judged.filter(consistent & (F.col("n_agree") >= least))
@@ -97,10 +90,6 @@ def leaks(docs: DataFrame, benchmark: DataFrame, *, key: str = "doc_id", text: s
     return out.select(F.col("id").alias(key), F.col("item").alias(item), "n_words", "n_agree", "n_slots")
 
 
-def _bare(word: Column) -> Column:
-    return F.regexp_replace(word, r"^[^\p{L}\p{N}]+|[^\p{L}\p{N}]+$", "")
-
-
 def op8_template_leaks(spark: SparkSession, sf_dir: str) -> DataFrame:
     return leaks(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
