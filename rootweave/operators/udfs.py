@@ -26,6 +26,7 @@ def component_of_group(edges: DataFrame, group: str) -> DataFrame:
 def merge_forests(a: DataFrame, b: DataFrame, bucket: str = "bucket") -> DataFrame:
     """Two forests, bucket by bucket, into one of each bucket."""
     workers(a.sparkSession)
+    a, b = (f.select(*[F.col(c).alias(c) for c in (bucket, "lo", "hi")]) for f in (a, b))  # the two may share columns
 
     def run(x: pa.Table, y: pa.Table) -> pa.Table:
         lo, hi = (np.concatenate([t.column(n).to_numpy() for t in (x, y)]) for n in ("lo", "hi"))
