@@ -23,8 +23,9 @@ SPARK = {
     "HREFS": "explode(regexp_extract_all(%s, 'href=\"([^\"]*)\"', 1))",
     "JSONK": "CAST(get_json_object(%s, '$.k') AS BIGINT)",
     "UPTO": "explode(sequence(0, %s))",
-    "BITS_A": "aggregate(sequence(0, CAST(%s AS INT) - 1), 0L, (s, i) -> s + CASE WHEN _Q_ % 100 >= 76 THEN shiftleft(1L, i) ELSE 0L END)",
-    "BITS_B": "aggregate(sequence(0, CAST(%s AS INT) - 1), 0L, (s, i) -> s + CASE WHEN _Q_ % 100 BETWEEN 57 AND 75 OR _Q_ % 100 >= 95 THEN shiftleft(1L, i) ELSE 0L END)",
+    "DRAWS": "transform(sequence(0, CAST(%s AS INT) - 1), i -> _Q_ % 100)",
+    "BITS_A": "aggregate(sequence(0, size(%s) - 1), 0L, (s, i) -> s + CASE WHEN %s[i] >= 76 THEN shiftleft(1L, i) ELSE 0L END)",
+    "BITS_B": "aggregate(sequence(0, size(%s) - 1), 0L, (s, i) -> s + CASE WHEN %s[i] BETWEEN 57 AND 75 OR %s[i] >= 95 THEN shiftleft(1L, i) ELSE 0L END)",
     "DOT": "aggregate(zip_with(a.embedding, b.embedding, (x, y) -> CAST(x AS DOUBLE) * CAST(y AS DOUBLE)), 0D, (s, x) -> s + x) /* %s */",
     "NORM": "sqrt(aggregate(%s, 0D, (s, x) -> s + CAST(x AS DOUBLE) * CAST(x AS DOUBLE)))",
 }
@@ -36,17 +37,17 @@ DUCK = {
     "HREFS": "unnest(regexp_extract_all(%s, 'href=\"([^\"]*)\"', 1))",
     "JSONK": "CAST(json_extract_string(%s, '$.k') AS BIGINT)",
     "UPTO": "unnest(range(0, %s + 1))",
-    "BITS_A": "list_sum(list_transform(range(0, %s), lambda i: CASE WHEN _Q_ % 100 >= 76 THEN 1::BIGINT << i ELSE 0 END))",
-    "BITS_B": "list_sum(list_transform(range(0, %s), lambda i: CASE WHEN _Q_ % 100 BETWEEN 57 AND 75 OR _Q_ % 100 >= 95 THEN 1::BIGINT << i ELSE 0 END))",
+    "DRAWS": "list_transform(range(0, %s), lambda i: _Q_ % 100)",
+    "BITS_A": "list_sum(list_transform(%s, lambda x, i: CASE WHEN x >= 76 THEN 1::BIGINT << (i - 1)::INT ELSE 0 END))",
+    "BITS_B": "list_sum(list_transform(%s, lambda x, i: CASE WHEN x BETWEEN 57 AND 75 OR x >= 95 THEN 1::BIGINT << (i - 1)::INT ELSE 0 END))",
     "DOT": "list_inner_product(a.embedding::DOUBLE[], b.embedding::DOUBLE[]) /* %s */",
     "NORM": "sqrt(list_inner_product(%s::DOUBLE[], %s::DOUBLE[]))",
 }
 
 
-#: The draw of an edge e at level i.
+#: The draws of an edge e, one for each level.
 for _m in (SPARK, DUCK):
-    for _n in ("BITS_A", "BITS_B"):
-        _m[_n] = _m[_n].replace("_Q_", _m["HASH7"].replace("%s", "CAST(e AS VARCHAR(20)) || ':' || CAST(i AS VARCHAR(3))"))
+    _m["DRAWS"] = _m["DRAWS"].replace("_Q_", _m["HASH7"].replace("%s", "CAST(e AS VARCHAR(20)) || ':' || CAST(i AS VARCHAR(3))"))
 
 
 def rendered(sql: str, macros: dict[str, str]) -> str:
@@ -108,7 +109,7 @@ def _chain(id_: str, by: str, order: str, table_: str) -> str:
 
 def _bits(edges: str, levels: str) -> str:
     """Ends whose bits a hash of (edge, level) puts in the quadrants of shares 57, 19, 19 and 5."""
-    return f"SELECT CAST(src AS BIGINT) AS src, CAST(dst AS BIGINT) AS dst FROM (SELECT BITS_A[n] AS src, BITS_B[n] AS dst FROM (SELECT e, CAST({levels} AS INT) AS n FROM ({edges}))) WHERE src <> dst"
+    return f"SELECT CAST(src AS BIGINT) AS src, CAST(dst AS BIGINT) AS dst FROM (SELECT BITS_A[q] AS src, BITS_B[q] AS dst FROM (SELECT DRAWS[n] AS q FROM (SELECT e, CAST({levels} AS INT) AS n FROM ({edges})))) WHERE src <> dst"
 
 
 LOG = "(SELECT CAST(floor(log2(count(*))) AS INT) FROM {orders})"
