@@ -175,7 +175,7 @@ for _j in ("full", "single", "skip"):
 for _e in ("relational", "forest", "hybrid", "star", "local"):
     query(f"engine_{_e}", cc_sql("sparse_bipartite"))(lambda s, d, e=_e: labels(s, d, "sparse_bipartite", engine=e))
 query("engine_relational_bins", cc_sql("supply"))(lambda s, d: labels(s, d, "supply", engine="relational", bins=(16, 352)))
-query("order_reversed", keyed(graph_sql("longpath"), "SELECT v AS vertex, min(v) OVER (PARTITION BY lab) AS component FROM cc"))(lambda s, d: reordered(s, d))
+query("order_reversed", CLOSED["longpath"])(lambda s, d: reordered(s, d))
 
 
 def reordered(spark: SparkSession, sf_dir: str) -> DataFrame:
