@@ -34,8 +34,8 @@ PRETOKEN = regex.compile(r"""'(?:[sdmt]|ll|ve|re)| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\
 #: A space before something else than white space always begins a pre-token.
 CUT = regex.compile(r" (?=\S)")
 SPACES = regex.compile(r" \s| $")
-#: Entries of each cache of a Python worker.
-CACHE = 200_000
+#: Entries of the caches of a Python worker: of words, and of neighbours.
+CACHE, PAIRS = 80_000, 400_000
 
 
 def vocabulary_path() -> str:
@@ -78,7 +78,7 @@ class Merges:
         #: Of the merges a text of this many bytes back can depend on, at worst.
         self.proven_lookahead = len(self.rank) * self.lookahead
         self.single = [self.id[bytes([b])] for b in range(256)]
-        self.fits: dict[tuple[int, int], bool] = {}
+        self.fits: dict[int, bool] = {}  # first token << 32 | second
         whole = {b: i for b, i in self.id.items() if len(b) == 1 or self._merge(self._halves(b)) == [i]}
         self.whole = whole
         sizes: dict[bytes, set[int]] = {}
@@ -96,6 +96,7 @@ class Merges:
         #: The same for the bytes they end with.
         self.tails = {b: tuple(sorted(own, reverse=True)) for b, own in tails.items()}
         self.cache: dict[str, tuple[int, ...]] = {}
+        self.older: dict[str, tuple[int, ...]] = {}  # those of the last filling
         self.small: dict[str, list[int]] = {}
         self.special_cut = regex.compile("(" + "|".join(map(regex.escape, sorted(self.special, key=len, reverse=True))) + ")") if self.special else None
 
@@ -114,11 +115,11 @@ class Merges:
         return ids
 
     def compatible(self, a: int, b: int) -> bool:
-        known = self.fits.get((a, b))
+        known = self.fits.get(a << 32 | b)
         if known is None:
-            if len(self.fits) > 2 * CACHE:
+            if len(self.fits) >= PAIRS:
                 self.fits.clear()
-            known = self.fits[a, b] = self._merge(self._halves(self.bytes[a] + self.bytes[b])) == [a, b]
+            known = self.fits[a << 32 | b] = self._merge(self._halves(self.bytes[a] + self.bytes[b])) == [a, b]
         return known
 
     def _sizes(self, b: bytes) -> tuple[int, ...]:
@@ -146,7 +147,7 @@ class Merges:
                 if size < under and (end := at + size) <= n and end not in dead and (t := whole.get(b[at:end])) is not None:
                     if last is None:
                         break
-                    ok = fits.get((last, t))
+                    ok = fits.get(last << 32 | t)
                     if ok or (ok is None and self.compatible(last, t)):
                         break
             else:
@@ -207,25 +208,29 @@ class Merges:
 
     def word(self, s: str) -> tuple[int, ...]:
         """Tokens of a stretch that begins where a pre-token begins and ends where one ends."""
-        known = self.cache.get(s)
+        known = self.cache.get(s) or self.older.pop(s, None)
         if known is None:
             out: list[int] = []
-            for w in PRETOKEN.findall(s):
+            words = PRETOKEN.findall(s)
+            for w in words:
                 ids = self.small.get(w)
                 if ids is None:
                     b = w.encode()
                     if len(b) <= self.lookahead:
-                        if len(self.small) >= CACHE:
-                            self.small.clear()
-                        ids = self.small[w] = self.settle(b)
+                        ids = self.settle(b)
+                        if len(words) > 1:  # else the stretch itself is kept
+                            if len(self.small) >= CACHE:
+                                self.small.clear()
+                            self.small[w] = ids
                     else:
                         ids = self.stream(b[i : i + 4096] for i in range(0, len(b), 4096))
                 out += ids
             known = tuple(out)
-            if len(s) <= 64:
-                if len(self.cache) >= CACHE:
-                    self.cache.clear()
-                self.cache[s] = known
+        if len(s) <= 64:
+            if len(self.cache) >= CACHE:
+                self.older = dict(self.cache)
+                self.cache.clear()
+            self.cache[s] = known
         return known
 
     def encode(self, text: str) -> list[int]:
