@@ -13,6 +13,9 @@ TABLES = (
     "embeddings pages benchmark labels conversations"
 ).split()
 
+#: Session setting that bounds an Arrow batch, and its value at most: texts differ in length by orders of magnitude.
+BATCH_BYTES, MOST_BATCH_BYTES = "spark.sql.execution.arrow.maxBytesPerBatch", 8 << 20
+
 _ROOT = str(Path(__file__).resolve().parents[2])
 
 
@@ -23,8 +26,11 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def workers(spark: SparkSession) -> None:
-    """Let Python workers import this package when it isn't installed on them."""
+    """Let Python workers import this package when it isn't installed on them, and bound the bytes of their batches, not only the rows."""
     spark.sparkContext.environment.setdefault("PYTHONPATH", _ROOT)
+    held = spark.conf.get(BATCH_BYTES, None)
+    if held is None or not held.isdigit() or int(held) > MOST_BATCH_BYTES:
+        spark.conf.set(BATCH_BYTES, str(MOST_BATCH_BYTES))
 
 
 def shared_dir(spark: SparkSession) -> str:
