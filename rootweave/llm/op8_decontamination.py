@@ -1,31 +1,33 @@
 """Benchmark decontamination by template canonicalisation, in DataFrame functions only.
 
 Texts become templates: numbers, the units after them and names (capitalised words)
-turn into typed placeholders; the rest is lower-cased without punctuation. A
-benchmark item gives all its windows of `window` template words; a document gives
-every `window`-th one only, for a passage of 2 * window - 1 words always covers one
-of those whole. Equal hashes pair a document with an item at a shift. There the
-template words of the whole item are compared, and each slot is checked: one value
-of the item must stand for one value of the document throughout. Enough agreement
-with consistent slots is a leak, also when the question came with other numbers
-and names.
+turn into typed placeholders; the rest is lower-cased without punctuation. A word of
+the document agrees with one of the item if both are of one kind, or the same but for
+capitals. An item of n words may differ from a passage in d words at most, so of any
+d + 2 of its words at least two agree: its rarest so many are its seeds, each looked up
+at every word of the documents, and a document, item and shift with two seeds is a
+candidate. There the words of the whole item are compared, and each slot is checked:
+one value of the item must stand for one value of the document throughout. Enough
+agreement with consistent slots is a leak, also when the question came with other
+numbers and names. No passage that the rule accepts is missed.
 
 Null and empty texts match nothing. Items of fewer than `SHORT` words claim no
-leak; those too short for a window use windows of `SHORT`. Rows that share an id are
+leak. Rows that share an id are
 one document here. Repeated items count each. Further columns are ignored.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, SparkSession, functions as F
+from pyspark.sql import Column, DataFrame, SparkSession, Window, functions as F
 
 from ..sources.tables import table
 
-WINDOW, SHORT = 8, 3
+#: Fewest words of an item, and seeds that must agree.
+SHORT, VOTES = 3, 2
 #: Agreeing words needed: a share of the item's words, and at least so many.
 SHARE, LEAST = 0.6, 5
-#: Benchmark windows, of 24 bytes, and words that may be broadcast; more are joined by shuffle.
-MOST_WINDOWS, MOST_WORDS = 500_000, 2_000_000
+#: Seeds of the items, of 24 bytes, and words that may be broadcast; more are joined by shuffle.
+MOST_SEEDS, MOST_WORDS = 500_000, 2_000_000
 #: Placeholders, from Unicode's private use area.
 NAME, NUMBER, UNIT = "\ue001", "\ue002", "\ue003"
 UNITS = "°c|°f|mm|cm|m|km|mg|g|kg|t|ml|l|s|ms|min|h|hz|khz|mhz|ghz|w|kw|v|kb|mb|gb|tb|usd|eur|gbp|dollars?|euros?|cents?|hours?|minutes?|seconds?|days?|weeks?|months?|years?|meters?|metres?|miles?|feet|inches|grams?|kilograms?|pounds?|liters?|litres?|percent"
@@ -45,47 +47,61 @@ def words_of(canon: Column) -> Column:
     return F.filter(F.split(canon, " "), lambda w: w != "")
 
 
-def strided(canon: Column, n: int) -> Column:
-    """Every n-th window of n words, each word with a space after it."""
-    return F.regexp_extract_all(F.concat(F.rtrim(canon), F.lit(" ")), F.lit(f"(?:[^ ]++ ){{{n}}}"), F.lit(0))
-
-
 def kind(word: Column) -> Column:
     return F.when(word.substr(1, 1).isin(NAME, NUMBER, UNIT), word.substr(1, 1)).otherwise(word)
 
 
-def leaks(docs: DataFrame, benchmark: DataFrame, *, key: str = "doc_id", text: str = "text", item: str = "item_id", item_text: str = "text", window: int = WINDOW, share: float = SHARE) -> DataFrame:
+def bare(word: Column) -> Column:
+    """The word without the mark of a name."""
+    return F.translate(word, NAME, "")
+
+
+def needed(n: Column, share: float) -> Column:
+    """Words that must agree, of an item of n."""
+    return F.greatest(F.ceil(n * share), F.least(F.lit(LEAST), n)).cast("int")
+
+
+def seeds(items: DataFrame, share: float) -> DataFrame:
+    """(no, at, word): the rarest words of each item, as many as may differ and `VOTES` more; placeholders come last."""
+    each = items.select("no", F.size("raw").alias("n"), F.posexplode("raw").alias("at", "word"))
+    rare = each.withColumn("times", F.count(F.lit(1)).over(Window.partitionBy(bare(F.col("word")))))
+    order = Window.partitionBy("no").orderBy(kind(F.col("word")) != F.col("word"), "times", "at")
+    return rare.withColumn("rank", F.row_number().over(order)).filter(F.col("rank") <= F.col("n") - needed(F.col("n"), share) + VOTES).select("no", "at", "word")
+
+
+def leaks(docs: DataFrame, benchmark: DataFrame, *, key: str = "doc_id", text: str = "text", item: str = "item_id", item_text: str = "text", share: float = SHARE) -> DataFrame:
     """(key, item, n_words, n_agree, n_slots): the documents that hold an item, and which."""
-    items = benchmark.select(F.col(item).alias("item"), words_of(canonical(F.col(item_text), True)).alias("raw")).filter(F.size("raw") >= SHORT)
-    items = items.select("item", "raw", F.transform("raw", kind).alias("tpl"))
-    tiers = [(window, F.size("raw") >= 2 * window - 1), (SHORT, F.size("raw") < 2 * window - 1)]
-    used = [(n, items.filter(c)) for n, c in tiers]
-    used = [(n, own) for n, own in used if not own.isEmpty()]
-    if not used:
+    items = benchmark.select(F.col(item).alias("item"), words_of(canonical(F.col(item_text), True)).alias("raw")).filter(F.size("raw") >= SHORT).distinct()
+    items = items.withColumn("no", F.xxhash64("item", "raw"))
+    chosen = seeds(items, share)
+    marked = kind(F.col("word")) != F.col("word")
+    count, held_marks = chosen.agg(F.count(F.lit(1)), F.count_if(marked)).first()
+    if not count:
         return docs.select(F.col(key), F.lit(None).cast(benchmark.schema[item].dataType).alias(item), *[F.lit(0).alias(c) for c in ("n_words", "n_agree", "n_slots")]).filter("false")
     rows = docs.select(F.col(key).alias("id"), F.col(text).alias("text")).filter(F.col("text").isNotNull())
-    found = []
-    for n, own in used:
-        theirs = own.select("item", F.size("raw").alias("n"), F.explode(F.sequence(F.lit(0), F.size("tpl") - n)).alias("at"), "tpl")
-        theirs = theirs.select("item", "n", "at", F.xxhash64(F.concat(F.array_join(F.slice("tpl", F.col("at") + 1, n), " "), F.lit(" "))).alias("h"))
-        ours = rows.select("id", F.posexplode(strided(canonical(F.col("text")), n)).alias("k", "w")).select("id", "k", F.xxhash64("w").alias("h"))
-        side = F.broadcast(theirs) if theirs.count() <= MOST_WINDOWS else theirs
-        found.append(ours.join(side, "h").select("id", "item", "n", (F.col("k") * n - F.col("at")).alias("shift")))
-    pairs = (found[0] if len(found) == 1 else found[0].unionByName(found[1])).distinct()
-    asked = pairs.groupBy("id").agg(F.collect_list(F.struct("item", "n", "shift")).alias("pairs"))
+    # a plain word stands for itself and the name spelled so; a placeholder for its kind, and a name for the plain word spelled so too
+    name = F.col("word").startswith(NAME)
+    theirs = chosen.select("no", "at", F.explode(F.when(name, F.array(F.lit(NAME), bare(F.col("word")))).when(marked, F.array(kind(F.col("word")))).otherwise(F.array("word", F.concat(F.lit(NAME), "word")))).alias("w"))
+    theirs = theirs.select("no", "at", F.xxhash64("w").alias("h"))
+    ours = rows.select("id", F.posexplode(words_of(canonical(F.col("text"), True))).alias("k", "word"))
+    ours = ours.select("id", "k", F.explode(F.when(marked, F.array("word", kind(F.col("word")))).otherwise(F.array("word"))).alias("word")) if held_marks else ours
+    side = F.broadcast(theirs) if count <= MOST_SEEDS else theirs
+    votes = ours.select("id", "k", F.xxhash64("word").alias("h")).join(side, "h").groupBy("id", "no", (F.col("k") - F.col("at")).alias("shift")).agg(F.count(F.lit(1)).alias("votes"))
+    sizes = items.select("no", F.size("raw").alias("n"))
+    pairs = votes.filter(F.col("votes") >= VOTES).join(F.broadcast(sizes) if count <= MOST_SEEDS else sizes, "no")
+    asked = pairs.groupBy("id").agg(F.collect_list(F.struct("no", "n", "shift")).alias("pairs"))
     held = rows.join(asked, "id").select("id", "pairs", words_of(canonical(F.col("text"), True)).alias("words"))
     cut = lambda p: F.slice(F.col("words"), F.greatest(p["shift"], F.lit(0)) + 1, F.greatest(p["n"] + F.least(p["shift"], F.lit(0)), F.lit(0)))
-    each = held.select("id", F.explode(F.transform("pairs", lambda p: F.struct(p["item"].alias("item"), p["shift"].alias("shift"), cut(p).alias("here")))).alias("p")).select("id", "p.*")
+    each = held.select("id", F.explode(F.transform("pairs", lambda p: F.struct(p["no"].alias("no"), p["shift"].alias("shift"), cut(p).alias("here")))).alias("p")).select("id", "p.*")
     small = items.agg(F.sum(F.size("raw"))).first()[0] <= MOST_WORDS
-    known = items.select("item", "raw")
-    each = each.join(F.broadcast(known) if small else known, "item")
+    known = items.select("no", "item", "raw")
+    each = each.join(F.broadcast(known) if small else known, "no")
     each = each.select("id", "item", F.size("raw").alias("n_words"), F.arrays_zip(F.slice("raw", F.greatest(-F.col("shift"), F.lit(0)) + 1, F.size("here")).alias("a"), F.col("here").alias("b")).alias("z"))
-    agree = each.select("id", "item", "n_words", F.filter("z", lambda p: kind(p["a"]) == kind(p["b"])).alias("z"))
-    slots = F.array_distinct(F.filter("z", lambda p: kind(p["a"]) != p["a"]))
+    agree = each.select("id", "item", "n_words", F.filter("z", lambda p: (kind(p["a"]) == kind(p["b"])) | (bare(p["a"]) == bare(p["b"]))).alias("z"))
+    slots = F.array_distinct(F.filter("z", lambda p: (kind(p["a"]) != p["a"]) & (kind(p["a"]) == kind(p["b"]))))
     judged = agree.select("id", "item", "n_words", F.size("z").alias("n_agree"), slots.alias("slots"))
     consistent = F.size("slots") == F.size(F.array_distinct(F.transform("slots", lambda s: s["a"])))
-    least = F.greatest(F.ceil(F.col("n_words") * share), F.least(F.lit(LEAST), F.col("n_words")))
-    kept = judged.filter(consistent & (F.col("n_agree") >= least))
+    kept = judged.filter(consistent & (F.col("n_agree") >= needed(F.col("n_words"), share)))
     out = kept.groupBy("id", "item").agg(F.max("n_words").alias("n_words"), F.max("n_agree").alias("n_agree"), F.max(F.size("slots")).alias("n_slots"))
     return out.select(F.col("id").alias(key), F.col("item").alias(item), "n_words", "n_agree", "n_slots")
 

@@ -321,6 +321,20 @@ def test_op8_finds_every_whole_item(spark, sf):
     assert want <= got and len(got) <= len(want) + 2
 
 
+def test_op8_finds_what_the_rule_accepts_at_any_offset(spark):
+    words = [f"w{chr(97 + i)}x" for i in range(20)]
+    named = "The river Is near a hill and Then it bends so that The boats turn back to port again"
+    bench = spark.createDataFrame([(1, " ".join(words)), (2, named)], "item_id long, text string")
+    thin = [w if i % 5 in (0, 1, 3) else f"q{chr(97 + i)}" for i, w in enumerate(words)]  # 12 of 20, never 3 in a row
+    few = [w if i % 2 == 0 else f"q{chr(97 + i)}" for i, w in enumerate(words)]  # 10 of 20
+    rows = []
+    for k in range(9):
+        before = " ".join(["pad"] * k)
+        rows += [(10 + k, f"{before} {' '.join(thin)} end"), (30 + k, f"{before} {named.upper()} end"), (50 + k, f"{before} {' '.join(few)} end")]
+    got = {(r.doc_id, r.item_id, r.n_agree) for r in op8.leaks(docs(spark, rows), bench).collect()}
+    assert got == {(10 + k, 1, 12) for k in range(9)} | {(30 + k, 2, 19) for k in range(9)}
+
+
 # ---- SQL and the pipeline ----
 
 
