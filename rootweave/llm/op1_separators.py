@@ -7,7 +7,8 @@ associative prefix scan over the summaries (groups of blocks first, then blocks
 within a group, so no task holds a file) says where the document that reaches into
 a block began, and which number it has; so every length is whole.
 
-A null or empty text is a document of no tokens. A file that doesn't end with a
+A null or empty text is a document of no tokens. A text that spells the separator is
+encoded as ordinary text, so only the ends of documents are separators. A file that doesn't end with a
 separator ends with a document all the same, if it has tokens. An empty table gives
 no files and no rows. Repeated rows are documents of their own.
 """
@@ -43,7 +44,7 @@ def token_files(docs: DataFrame, vocabulary: str | None = None, *, key: str = "d
 
         for batch in batches:
             for value in batch.column(1):
-                ids = m.encode(value.as_py() or "")
+                ids = m.encode(value.as_py() or "", special=False)
                 ids.append(end)
                 held.append(np.array(ids, kind))
                 size += len(ids)

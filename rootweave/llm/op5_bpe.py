@@ -233,10 +233,11 @@ class Merges:
             self.cache[s] = known
         return known
 
-    def encode(self, text: str) -> list[int]:
+    def encode(self, text: str, special: bool = True) -> list[int]:
+        """Ids of the text; without special, texts that spell special tokens are ordinary ones."""
         if not text:
             return []
-        if self.special_cut is not None and any(s in text for s in self.special):
+        if special and self.special_cut is not None and any(s in text for s in self.special):
             parts = self.special_cut.split(text)
             return list(chain.from_iterable([self.special[x]] if x in self.special else self.encode(x) for x in parts))
         first, *rest = CUT.split(text) if SPACES.search(text) else text.split(" ")

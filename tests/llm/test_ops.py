@@ -86,6 +86,15 @@ def test_op1_counts_across_blocks(spark, bpe):
     assert op1.count(docs(spark, [])).count() == 0
 
 
+def test_op1_texts_that_spell_the_separator(spark):
+    spec = json.loads(open(op5.vocabulary_path(), encoding="utf-8").read())
+    plain = Tokenizer.from_str(json.dumps(spec | {"added_tokens": []}))
+    rows = [(1, "a<|endoftext|>b"), (2, "c d"), (3, "e"), (4, "<|endoftext|>" * 3), (5, None), (6, "f g h<|endoftext|>")]
+    want = [(i, len(plain.encode(t or "", add_special_tokens=False).ids)) for i, t in rows]
+    for block in (1 << 16, 7):
+        assert collect(op1.count(docs(spark, rows).coalesce(1), block=block), "doc_id", "n_tokens") == want
+
+
 def test_op1_scans_any_blocks(spark):
     rng, end = random.Random(8), 9
     files, want = [], []
