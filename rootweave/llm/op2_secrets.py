@@ -6,12 +6,13 @@ path traits and neighbouring words are the features; a forest trained from
 labelled findings, held as CASE expressions, gives the share of trees that call a
 candidate a secret. Everything happens within a document's row: nothing shuffles.
 
-Null and empty texts have no candidates. A value is judged once per document, where
-it first stands. Rows are independent, so repeats and ties don't matter.
+Null and empty texts have no candidates. A value is judged wherever it stands; it is
+masked in the whole text if it is a secret at one place. Rows are independent, so repeats and ties don't matter.
 """
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from functools import reduce
 
 import numpy as np
@@ -63,13 +64,39 @@ def features(v: Column, before: Column, after: Column) -> list[Column]:
     ]
 
 
+def let(value: Column, then: Callable[[Column], Column]) -> Column:
+    """then(value), with the value computed once."""
+    return F.get(F.transform(F.array(value), then), F.lit(0))
+
+
+def sums(sizes: Column, each: int = 256) -> Column:
+    """What stands before each of the sizes in total; in slices, so that long arrays take no square of time."""
+    scan = lambda xs: F.aggregate(xs, F.array(F.lit(0)), lambda done, x: F.concat(done, F.array(F.element_at(done, -1) + x)))
+    slices = F.transform(F.sequence(F.lit(0), F.floor(F.greatest(F.size(sizes) - 1, F.lit(0)) / each).cast("int")), lambda k: scan(F.slice(sizes, k * each + 1, each)))
+    return let(slices, lambda xs: let(scan(F.transform(xs, lambda x: F.element_at(x, -1))), lambda base: F.flatten(F.transform(xs, lambda x, k: F.transform(F.slice(x, 1, F.size(x) - 1), lambda v: v + F.get(base, k))))))
+
+
+def matches(text: Column, pattern: str, group: int = 0) -> Column:
+    """array<struct<value, start>> of every match of the pattern, or of a group at its end; start from 0."""
+    gaps = F.transform(F.split(text, pattern), lambda g: F.length(g))
+    found = F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
+    own = found if group == 0 else F.regexp_extract_all(text, F.lit(pattern), F.lit(group))
+
+    def placed(m: Column) -> Column:
+        ends = F.transform(m["found"], lambda v, k: F.get(m["gaps"], k) + F.length(v))
+        before = let(ends, lambda e: F.zip_with(e, sums(e), lambda size, at: at + size))
+        return F.zip_with(m["own"], before, lambda v, end: F.struct(v.alias("value"), (end - F.length(v)).alias("start")))
+
+    return let(F.struct(gaps.alias("gaps"), found.alias("found"), own.alias("own")), placed)
+
+
 def candidates(text: Column) -> Column:
-    """array<struct<value, start, f>>: each distinct candidate of a text, its first place (from 0) and its features."""
-    runs = F.transform(F.regexp_extract_all(text, F.lit(RUN), F.lit(0)), lambda v: F.regexp_replace(v, r"^[.=~/-]+(?=\w)|[.=~]+$", ""))
-    runs = F.filter(runs, lambda v: (F.length(v) >= LEAST) & v.rlike(r"\d|[a-z][A-Z].*[a-z][A-Z]"))
-    values = F.array_distinct(F.concat(runs, F.regexp_extract_all(text, F.lit(ASSIGNED), F.lit(1))))
-    placed = F.transform(values, lambda v: F.struct(v.alias("value"), F.position(v, text).alias("start")))
-    around = F.transform(placed, lambda p: F.struct(p["value"].alias("value"), (p["start"] - 1).alias("start"), F.substring(text, F.greatest(p["start"] - AROUND, F.lit(1)), F.least(p["start"] - 1, F.lit(AROUND))).alias("before"), F.substring(text, p["start"] + F.length(p["value"]), F.lit(AROUND)).alias("after")))
+    """array<struct<value, start, f>>: every place (from 0) of every candidate of a text, and its features there."""
+    lead = lambda v: F.length(F.regexp_extract(v, r"^[.=~/-]+(?=\w)", 0))
+    runs = F.transform(matches(text, RUN), lambda p: F.struct(F.regexp_replace(p["value"], r"^[.=~/-]+(?=\w)|[.=~]+$", "").alias("value"), (p["start"] + lead(p["value"])).alias("start")))
+    runs = F.filter(runs, lambda p: (F.length(p["value"]) >= LEAST) & p["value"].rlike(r"\d|[a-z][A-Z].*[a-z][A-Z]"))
+    placed = F.array_distinct(F.concat(runs, matches(text, ASSIGNED, 1)))
+    around = F.transform(placed, lambda p: F.struct(p["value"].alias("value"), p["start"].alias("start"), F.substring(text, F.greatest(p["start"] + 1 - AROUND, F.lit(1)), F.least(p["start"], F.lit(AROUND))).alias("before"), F.substring(text, p["start"] + 1 + F.length(p["value"]), F.lit(AROUND)).alias("after")))
     return F.transform(around, lambda p: F.struct(p["value"].alias("value"), p["start"].alias("start"), F.array(*features(p["value"], p["before"], p["after"])).alias("f")))
 
 
@@ -184,7 +211,7 @@ def scan(docs: DataFrame, forest: Forest, *, key: str = "doc_id", text: str = "t
 
 def redact(docs: DataFrame, forest: Forest, *, text: str = "text", cut: float = 0.5) -> DataFrame:
     """The same rows with every secret masked in the text."""
-    own = F.transform(F.filter(judged(F.col(text), forest), lambda c: c["score"] >= cut), lambda c: c["value"])
+    own = F.array_distinct(F.transform(F.filter(judged(F.col(text), forest), lambda c: c["score"] >= cut), lambda c: c["value"]))
     longest_first = F.reverse(F.array_sort(F.transform(own, lambda v: F.struct(F.length(v).alias("n"), v.alias("v")))))
     return docs.withColumn(text, F.aggregate(longest_first, F.col(text), lambda t, v: F.replace(t, v["v"], F.lit(MASK))))
 

@@ -134,6 +134,20 @@ def test_op2_keeps_secrets_and_drops_the_rest(spark):
     assert "Python" not in plan and "Arrow" not in plan
 
 
+def test_op2_judges_every_place(spark):
+    forest = op2.fit(op2.labelled_findings(spark))
+    value = "4f3a1c9e8b7d6f5a4c3b2a190817263544536271"
+    text = f'日本 😀 see commit {value} for it. ' + "filler words here " * 5 + f'the token = "{value}" ends, password = "Xk29vQpL77aZ" and ./a/{value}x1.so'
+    many = " ".join(f"w {value[:20]}{i:05d}" for i in range(700))
+    got = op2.scan(docs(spark, [(1, text), (2, many)]), forest).collect()
+    assert all(({1: text, 2: many}[r.doc_id])[r.start :].startswith(r.value) for r in got)
+    assert sorted(r.start for r in got if r.value == value) == [text.index(value), text.index(f'"{value}') + 1]
+    assert [r.is_secret for r in sorted(got, key=lambda r: r.start) if r.value == value] == [False, True]
+    assert len({r.start for r in got if r.doc_id == 2}) == 700
+    clean = {r.doc_id: r.text for r in op2.redact(docs(spark, [(1, text)]), forest).collect()}
+    assert value not in clean[1]
+
+
 # ---- 3 ----
 
 
