@@ -23,7 +23,7 @@ from ..sources.tables import table
 #: Shortest candidate, and shortest value of a password-like name.
 LEAST, LEAST_ASSIGNED = 14, 6
 RUN = rf"[A-Za-z0-9_+/=.~@-]{{{LEAST},}}+"
-ASSIGNED = rf"(?i)(?:passw(?:or)?d|passwd|pwd|secret|api[_-]?key|access[_-]?key)[\"']?\s{{0,3}}[:=]\s{{0,3}}[\"']?([^\s\"'<>]{{{LEAST_ASSIGNED},200}})"
+ASSIGNED = rf"(?i)(?:passw(?:or)?d|passwd|pwd|secret|api[_-]?key|access[_-]?key)[\"']?\s{{0,3}}[:=]\s{{0,3}}[\"']?([^\s\"'<>]{{{LEAST_ASSIGNED},}}+)"
 #: Characters before and after a candidate that count as its neighbourhood.
 AROUND = 40
 #: Labelled findings to learn from, at most.

@@ -148,6 +148,14 @@ def test_op2_judges_every_place(spark):
     assert value not in clean[1]
 
 
+def test_op2_takes_long_assigned_values_whole(spark):
+    value = "Xk29!vQ$pL77" * 40
+    got = op2.scan(docs(spark, [(1, f'password = "{value}" end')]), op2.Forest(np.zeros((0, len(op2.NAMES))), np.zeros(0))).collect()
+    assert [(r.start, r.value) for r in got] == [(12, value)]
+    clean = op2.redact(docs(spark, [(1, f'password = "{value}" end')]), op2.Forest(np.zeros((0, len(op2.NAMES))), np.zeros(0))).first().text
+    assert clean == f'password = "{op2.MASK}" end'
+
+
 # ---- 3 ----
 
 
