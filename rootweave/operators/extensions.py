@@ -50,8 +50,12 @@ def min_spanning_forest(edges: DataFrame, vertices: DataFrame, weight: str = "we
     return chosen.select(F.col("x").alias("lo"), F.col("y").alias("hi"), "w").distinct()
 
 
-def lsh_pairs(vectors: DataFrame, key: str, vector: str, threshold: float, planes: int = 8, bands: int = 24, seed: int = 1) -> DataFrame:
-    """Pairs of vectors of cosine >= threshold that share a band of sign hashes; exact check, approximate search."""
+def lsh_pairs(vectors: DataFrame, key: str, vector: str, threshold: float, planes: int = 5, bands: int = 32, seed: int = 1) -> DataFrame:
+    """Pairs of vectors of cosine >= threshold that share a band of sign hashes; exact check, approximate search.
+
+    Signs agree with odds p = 1 - acos(cosine) / pi, so a pair is found with odds
+    1 - (1 - p ** planes) ** bands: by default at least 0.95 from cosine 0.38 on.
+    """
     import numpy as np
 
     rng = np.random.default_rng(seed)

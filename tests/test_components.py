@@ -108,6 +108,20 @@ def test_forests(spark):
     assert {tuple(r) for r in extensions.min_spanning_forest(canon, vertices).collect()} == {(1, 2, 1), (0, 2, 2), (3, 4, 7)}
 
 
+def test_lsh_finds_nine_tenths_of_the_pairs(spark, sf):
+    import numpy as np
+
+    rows = spark.read.parquet("/root/testdata/sf0.01/embeddings.parquet").select("vec_id", "embedding")
+    ids, x = zip(*[(r.vec_id, r.embedding) for r in rows.collect()], strict=True)
+    x = np.array(x, float)
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    a, b = np.nonzero(np.triu(x @ x.T >= 0.380001, 1))
+    want = {tuple(sorted((ids[i], ids[j]))) for i, j in zip(a, b, strict=True)}
+    got = {tuple(r) for r in extensions.lsh_pairs(rows, "vec_id", "embedding", 0.380001).collect()}
+    print("recall", len(got & want), len(want), "extra", len(got - want))
+    assert len(got - want) <= 2 and len(got & want) >= 0.9 * len(want)
+
+
 def test_ids(spark):
     df = spark.createDataFrame([("b",), ("a",), ("b",), (None,), ("c",)], "k string")
     assert {(r.key, r.id) for r in encode(df, "k").collect()} == {("a", 0), ("b", 1), ("c", 2)}
