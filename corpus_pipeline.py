@@ -3,7 +3,8 @@
 Each stage takes (spark, docs, sf_dir) and returns a DataFrame; run() writes each
 result to the shared folder and reads it back for the next. Null or empty texts
 leave at the first stage, for they have no language; further columns of the input
-are carried along up to the last stage.
+are carried along up to the last stage. Ids may be null or repeated: rows are told
+apart by id and text.
 """
 
 from __future__ import annotations
@@ -13,6 +14,9 @@ from pyspark.sql import DataFrame, SparkSession, functions as F
 from rootweave.llm import op2_secrets, op5_bpe, op8_decontamination, op9_language, op10_jaccard
 from rootweave.sources.tables import table, written
 
+#: Column that tells rows apart within a stage.
+ROW = "__row"
+
 
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Keep the documents whose language can be told."""
@@ -20,17 +24,25 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return got.filter("lang_pred <> 'und'").select(*docs.columns)
 
 
+def keyed(docs: DataFrame) -> DataFrame:
+    """With a key that is never null and that only rows of one id and one text share."""
+    return docs.withColumn(ROW, F.greatest(F.xxhash64("doc_id", "text"), F.lit(op10_jaccard.NONE + 1)))
+
+
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keep one document of each group: the one with the smallest id."""
-    groups = op10_jaccard.groups(docs)
-    keep = groups.filter("doc_id = component_id").select("doc_id").distinct()
-    return docs.join(keep, "doc_id", "left_semi").dropDuplicates(["doc_id"]).select(*docs.columns)
+    """Keep one document of each group: the one with the smallest id, or any if none has an id."""
+    rows = keyed(docs)
+    groups = op10_jaccard.groups(rows, key=ROW).select(ROW, "component_id").distinct()
+    first = F.min(F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", ROW)).alias("first")
+    keep = rows.select(ROW, "doc_id").join(groups, ROW).groupBy("component_id").agg(first).select(f"first.{ROW}").distinct()
+    return rows.join(keep, ROW, "left_semi").dropDuplicates([ROW]).select(*docs.columns)
 
 
 def decontaminate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drop the documents that hold a benchmark item."""
-    found = op8_decontamination.leaks(docs, table(spark, sf_dir, "benchmark"))
-    return docs.join(found.select("doc_id").distinct(), "doc_id", "left_anti").select(*docs.columns)
+    rows = keyed(docs)
+    found = op8_decontamination.leaks(rows, table(spark, sf_dir, "benchmark"), key=ROW)
+    return rows.join(found.select(ROW).distinct(), ROW, "left_anti").select(*docs.columns)
 
 
 def secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -13,7 +13,7 @@ numbers and names. No passage that the rule accepts is missed.
 
 Null and empty texts match nothing. Items of fewer than `SHORT` words claim no
 leak. Rows that share an id are
-one document here. Repeated items count each. Further columns are ignored.
+one document here, and those without an id another. Repeated items count each. Further columns are ignored.
 """
 
 from __future__ import annotations
@@ -78,19 +78,19 @@ def leaks(docs: DataFrame, benchmark: DataFrame, *, key: str = "doc_id", text: s
     count, held_marks = chosen.agg(F.count(F.lit(1)), F.count_if(marked)).first()
     if not count:
         return docs.select(F.col(key), F.lit(None).cast(benchmark.schema[item].dataType).alias(item), *[F.lit(0).alias(c) for c in ("n_words", "n_agree", "n_slots")]).filter("false")
-    rows = docs.select(F.col(key).alias("id"), F.col(text).alias("text")).filter(F.col("text").isNotNull())
+    rows = docs.select(F.xxhash64(key, text).alias("row"), F.col(key).alias("id"), F.col(text).alias("text")).filter(F.col("text").isNotNull())
     # a plain word stands for itself and the name spelled so; a placeholder for its kind, and a name for the plain word spelled so too
     name = F.col("word").startswith(NAME)
     theirs = chosen.select("no", "at", F.explode(F.when(name, F.array(F.lit(NAME), bare(F.col("word")))).when(marked, F.array(kind(F.col("word")))).otherwise(F.array("word", F.concat(F.lit(NAME), "word")))).alias("w"))
     theirs = theirs.select("no", "at", F.xxhash64("w").alias("h"))
-    ours = rows.select("id", F.posexplode(words_of(canonical(F.col("text"), True))).alias("k", "word"))
-    ours = ours.select("id", "k", F.explode(F.when(marked, F.array("word", kind(F.col("word")))).otherwise(F.array("word"))).alias("word")) if held_marks else ours
+    ours = rows.select("row", F.posexplode(words_of(canonical(F.col("text"), True))).alias("k", "word"))
+    ours = ours.select("row", "k", F.explode(F.when(marked, F.array("word", kind(F.col("word")))).otherwise(F.array("word"))).alias("word")) if held_marks else ours
     side = F.broadcast(theirs) if count <= MOST_SEEDS else theirs
-    votes = ours.select("id", "k", F.xxhash64("word").alias("h")).join(side, "h").groupBy("id", "no", (F.col("k") - F.col("at")).alias("shift")).agg(F.count(F.lit(1)).alias("votes"))
+    votes = ours.select("row", "k", F.xxhash64("word").alias("h")).join(side, "h").groupBy("row", "no", (F.col("k") - F.col("at")).alias("shift")).agg(F.count(F.lit(1)).alias("votes"))
     sizes = items.select("no", F.size("raw").alias("n"))
     pairs = votes.filter(F.col("votes") >= VOTES).join(F.broadcast(sizes) if count <= MOST_SEEDS else sizes, "no")
-    asked = pairs.groupBy("id").agg(F.collect_list(F.struct("no", "n", "shift")).alias("pairs"))
-    held = rows.join(asked, "id").select("id", "pairs", words_of(canonical(F.col("text"), True)).alias("words"))
+    asked = pairs.groupBy("row").agg(F.collect_list(F.struct("no", "n", "shift")).alias("pairs"))
+    held = rows.join(asked, "row").select("id", "pairs", words_of(canonical(F.col("text"), True)).alias("words"))
     cut = lambda p: F.slice(F.col("words"), F.greatest(p["shift"], F.lit(0)) + 1, F.greatest(p["n"] + F.least(p["shift"], F.lit(0)), F.lit(0)))
     each = held.select("id", F.explode(F.transform("pairs", lambda p: F.struct(p["no"].alias("no"), p["shift"].alias("shift"), cut(p).alias("here")))).alias("p")).select("id", "p.*")
     small = items.agg(F.sum(F.size("raw"))).first()[0] <= MOST_WORDS

@@ -392,3 +392,18 @@ def test_pipeline_keeps_clean_documents_once(spark, sf):
     assert set(ids) == keep - leaky
     assert {"n_tokens", "token_ids"} <= set(out.columns)
     assert json.dumps([k for k, _ in corpus_pipeline.STAGES])
+
+
+def test_pipeline_keeps_rows_with_null_or_repeated_ids(spark, sf):
+    import corpus_pipeline
+
+    item = spark.read.parquet(f"{sf}/benchmark.parquet").first().text
+    text = lambda k: " ".join(f"{w}{k}" for w in "alpha beta gamma delta eps zeta eta theta iota kappa".split())
+    rows = [(None, text("a")), (None, text("b")), (5, text("c")), (5, text("d")), (8, text("e")), (7, text("e")), (None, text("e")), (None, text("f")), (None, text("f"))]
+    got = corpus_pipeline.near_duplicates(spark, docs(spark, rows).repartition(3), sf)
+    assert collect(got, "doc_id", "text") == sorted([*rows[:4], (7, text("e")), (None, text("f"))], key=repr)
+    leaky = [(None, f"so {item} end"), (6, f"so {item} end"), (6, text("g"))]
+    got = corpus_pipeline.decontaminate(spark, docs(spark, rows + leaky), sf)
+    assert collect(got, "doc_id", "text") == sorted([*rows, leaky[2]], key=repr)
+    found = op8.leaks(docs(spark, leaky), spark.read.parquet(f"{sf}/benchmark.parquet")).collect()
+    assert {r.doc_id for r in found} == {None, 6}
