@@ -91,14 +91,21 @@ def decompose_contract(edges: DataFrame, vertices: DataFrame, beta: float = 1.0,
 
 
 def recursive_sql(edges: DataFrame, vertices: DataFrame, depth: int = 12) -> DataFrame:
-    """A recursive query over falling labels: for tiny graphs of small diameter only."""
+    """A recursive query over falling labels, of `depth` hops at a time and again until no edge joins two labels."""
     spark = edges.sparkSession
-    return spark.sql(
-        f"""WITH RECURSIVE walk(v, l, d) AS (
-          SELECT v, v, 0 FROM {{vertices}}
-          UNION ALL
-          SELECT e.b, w.l, w.d + 1 FROM walk w JOIN {{both}} e ON e.a = w.v WHERE w.l < e.b AND w.d < {int(depth)})
-        SELECT v AS vertex, min(l) AS component FROM walk GROUP BY v""",
-        vertices=vertices,
-        both=both_ways(edges),
-    )
+    both = both_ways(edges)
+    start = vertices.select("v", F.col("v").alias("l"))
+    while True:
+        labels = spark.sql(
+            f"""WITH RECURSIVE walk(v, l, d) AS (
+              SELECT v, l, 0 FROM {{start}}
+              UNION ALL
+              SELECT e.b, w.l, w.d + 1 FROM walk w JOIN {{both}} e ON e.a = w.v WHERE w.l < e.b AND w.d < {int(depth)})
+            SELECT v, min(l) AS l FROM walk GROUP BY v""",
+            start=start,
+            both=both,
+        )
+        start = written(labels, "walk")
+        low, high = start.select(F.col("v").alias("lo"), F.col("l").alias("x")), start.select(F.col("v").alias("hi"), F.col("l").alias("y"))
+        if edges.join(low, "lo").join(high, "hi").filter("x <> y").isEmpty():
+            return start.select(F.col("v").alias("vertex"), F.col("l").alias("component"))

@@ -151,6 +151,15 @@ def test_baselines(spark, code):
     assert as_dict(baselines.ALL[code](canon, vertices)) == brute(*graph)
 
 
+def test_recursive_walks_go_on_past_their_depth(spark):
+    from rootweave import baselines
+
+    graph = ([*range(30), 40], [(i, i + 1) for i in range(29)])
+    canon = canonicalise(spark.createDataFrame(graph[1], "src long, dst long"))
+    vertices = spark.createDataFrame([(v,) for v in graph[0]], "v long")
+    assert as_dict(baselines.ALL["X3"](canon, vertices)) == brute(*graph)
+
+
 def test_incremental_batches_in_any_split(spark, tmp_path):
     from rootweave.streaming.incremental import Incremental
 
