@@ -21,10 +21,9 @@ def largest(labels: DataFrame, k: int = 1) -> DataFrame:
     return sizes(labels).orderBy(F.desc("n"), "component").limit(k)
 
 
-def members(labels: DataFrame, most: int = 1000) -> DataFrame:
-    """Members of each component of at most `most` vertices, as a sorted list."""
-    small = sizes(labels).filter(F.col("n") <= most).select("component")
-    return labels.join(small, "component", "left_semi").groupBy("component").agg(F.sort_array(F.collect_list("vertex")).alias("members"))
+def members(labels: DataFrame) -> DataFrame:
+    """Members of each component, as a sorted list."""
+    return labels.groupBy("component").agg(F.sort_array(F.collect_list("vertex")).alias("members"))
 
 
 def same(labels: DataFrame, pairs: DataFrame, a: str = "a", b: str = "b") -> DataFrame:

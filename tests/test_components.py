@@ -160,6 +160,12 @@ def test_recursive_walks_go_on_past_their_depth(spark):
     assert as_dict(baselines.ALL["X3"](canon, vertices)) == brute(*graph)
 
 
+def test_members_of_large_components(spark):
+    labels = spark.range(1500).select(F.col("id").alias("vertex"), F.when(F.col("id") < 1200, 0).otherwise(F.col("id")).cast("long").alias("component"))
+    got = {r.component: list(r.members) for r in views.members(labels).collect()}
+    assert len(got) == 301 and got[0] == list(range(1200))
+
+
 def test_incremental_batches_in_any_split(spark, tmp_path):
     from rootweave.streaming.incremental import Incremental
 
