@@ -6,8 +6,10 @@ Nulls count as empty texts. A word is a longest run of bytes outside space and
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -129,6 +131,20 @@ def unpack(blob: bytes) -> list[memoryview]:
     return out
 
 
+@lru_cache
+def _trimmer():
+    try:
+        return ctypes.CDLL(None).malloc_trim
+    except (OSError, AttributeError):  # another C library
+        return lambda _: 0
+
+
+def trim() -> None:
+    """Give freed memory back to the system: Python workers outlive their tasks."""
+    pa.default_memory_pool().release_unused()
+    _trimmer()(0)
+
+
 def buckets(df, each: int, least: int = 64) -> int:
     """A number of buckets that grows with the size of df's files."""
     return max(least, min(1 << 22, plan_bytes(df) // each + 1))

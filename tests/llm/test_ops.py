@@ -302,10 +302,13 @@ def brute_groups(rows, width=5, threshold=75):
     return sorted(((k, len(sets[i]), (min(least[root(i)]) if least[root(i)] else None) if sets[i] else k) for i, (k, _) in enumerate(rows)), key=repr)
 
 
-@pytest.mark.parametrize("threshold", [75, 60])
-def test_op10_against_brute_force(spark, threshold):
+@pytest.mark.parametrize(("threshold", "options"), [(75, {}), (60, {"split": 2}), (75, {"spread": 0})])
+def test_op10_against_brute_force(spark, monkeypatch, threshold, options):
+    """Also with symbols cut into blocks of two sets, and with sketches of so few parts that no set has enough symbols."""
+    monkeypatch.setattr(op10, "PAIRS", 1 if options else 16)
+    monkeypatch.setattr(op10, "MOST_SENT", 0 if options else 1 << 20)
     rng = random.Random(7)
-    rows = list(ODD)
+    rows = [*ODD, *[(None, f"nobody {i % 3} has an id for these seven words") for i in range(9)]]
     for base in range(6):
         words = [f"v{rng.randrange(400)}" for _ in range(rng.choice([6, 12, 40, 150, 300]))]
         for k in range(8):
@@ -316,7 +319,7 @@ def test_op10_against_brute_force(spark, threshold):
                 w = w[: len(w) * 4 // 5]
             rows.append((100 * (base + 1) + k, " ".join(w).upper() if k % 2 else " ".join(w)))
     rng.shuffle(rows)
-    got = collect(op10.groups(docs(spark, rows).repartition(3), threshold=threshold), "doc_id", "n_shingles", "component_id")
+    got = collect(op10.groups(docs(spark, rows).repartition(3), threshold=threshold, **options), "doc_id", "n_shingles", "component_id")
     assert got == brute_groups(rows, threshold=threshold)
 
 
