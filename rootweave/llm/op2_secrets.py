@@ -191,8 +191,9 @@ def labelled_findings(spark: SparkSession, n: int = 2400) -> DataFrame:
 
 
 def fit(findings: DataFrame, text: str = "text", label: str = "secret") -> Forest:
-    """A forest from labelled findings: each text's candidates are of the row's label."""
-    got = findings.limit(MOST_FINDINGS).select(F.explode(candidates(F.col(text))).alias("c"), F.col(label).cast("double").alias("y")).select("c.f", "y").collect()
+    """A forest from labelled findings, at most MOST_FINDINGS of them chosen by hash: each text's candidates are of the row's label."""
+    some = findings.orderBy(F.xxhash64(text, label), text).limit(MOST_FINDINGS)
+    got = some.select(F.explode(candidates(F.col(text))).alias("c"), F.col(label).cast("double").alias("y")).select("c.f", "y").collect()
     x, y = np.array([r["f"] for r in got]).reshape(len(got), len(NAMES)), np.array([r["y"] for r in got])
     order = np.lexsort((*x.T, y))
     return Forest(x[order], y[order])

@@ -86,23 +86,24 @@ class Model:
     def sentence(self, words: list[int]) -> float:
         return float(1 / (1 + np.exp(-min(max(self.w[words].sum() + self.bias, -30), 30))))
 
-    def score(self, text: str | None) -> float:
+    def judge(self, text: str | None, spans: bool) -> tuple[float, list[dict]]:
+        """The text's score, and start, end (in characters) and score of each sentence at or above CUT."""
         if not self.known:
-            return self.base
-        none = 1.0
-        for words in bags(text, self.known):
-            none *= 1 - self.sentence(words)
-        return min(1.0, max(0.0, 1 - none))
-
-    def sentences(self, text: str | None) -> list[tuple[int, int, float]]:
-        """Start, end and score of each sentence (in characters)."""
-        out, at = [], 0
-        for s in SENTENCE.split(text or ""):
-            start = (text or "").find(s, at)
-            at = start + len(s)
-            if s.strip():
-                out.append((start, at, self.sentence([self.known[w] for w in self.known.keys() & WORD.findall(s.lower())])))
-        return out
+            return self.base, []
+        none, out, at = 1.0, [], 0
+        text = text or ""
+        low = text.lower()
+        same = len(low) == len(text)  # a few letters have a lower-case form of two characters
+        for s in SENTENCE.split(low if same else text):
+            start = at
+            at += len(s)
+            if got := self.known.keys() & WORD.findall(s if same else s.lower()):
+                p = self.sentence(sorted(self.known[w] for w in got))
+                none *= 1 - p
+                if spans and p >= CUT:
+                    out.append({"start": start, "end": at, "score": p})
+            at = end.end() if (end := SENTENCE.match(text, at)) else at
+        return min(1.0, max(0.0, 1 - none)), out
 
 
 def fit(docs: DataFrame, labels: DataFrame, *, key: str = "doc_id", text: str = "text", label: str = "toxic") -> Model:
@@ -123,12 +124,11 @@ def fit(docs: DataFrame, labels: DataFrame, *, key: str = "doc_id", text: str =
 def scorer(model: Model, spans: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            texts = [t.as_py() for t in batch.column(batch.num_columns - 1)]
-            cols = [*batch.columns[:-1], pa.array([model.score(t) for t in texts], pa.float64())]
+            got = [model.judge(t.as_py(), spans) for t in batch.column(batch.num_columns - 1)]
+            cols = [*batch.columns[:-1], pa.array([p for p, _ in got], pa.float64())]
             names = [*batch.schema.names[:-1], "score"]
             if spans:
-                found = [[{"start": a, "end": b, "score": p} for a, b, p in model.sentences(t) if p >= CUT] for t in texts]
-                cols.append(pa.array(found, pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64()), ("score", pa.float64())]))))
+                cols.append(pa.array([found for _, found in got], pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64()), ("score", pa.float64())]))))
                 names.append("offending")
             yield pa.RecordBatch.from_arrays(cols, names)
 
@@ -145,8 +145,8 @@ def score(docs: DataFrame, model: Model, *, key: str = "doc_id", text: str = "te
 
 def op4_noisy_or_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs, labels = table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels")
-    got = score(docs, fit(docs, labels), spans=False)
-    return got.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "score", (F.col("score") >= CUT).cast("int").alias("predicted"))
+    got = score(docs, fit(docs, labels))
+    return got.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "score", (F.col("score") >= CUT).cast("int").alias("predicted"), "offending")
 
 
 QUERIES = {"op4_noisy_or_toxicity": op4_noisy_or_toxicity}

@@ -3,10 +3,17 @@
 A sequence of tokens is the encoding of its bytes exactly when every two
 neighbours are: encoding the bytes of both gives just the two. So the encoding of
 a prefix is known by its last token, and a token is final once every way to go on
-from the current window leads through it. The window needs as many bytes as the
-longest token (`Merges.lookahead`); tokens before the nearest common ancestor of
-the positions in the window are stable and emitted. Pre-tokens that fit in the
-window are settled at their end by a search for the one compatible path.
+from the current window leads through it. The sufficient lookahead follows from the
+merge list: no merge makes a token of more than `Merges.lookahead` bytes, so whatever
+comes, a token ends within the last so many bytes; tokens before the nearest common
+ancestor of those positions are stable and emitted. What isn't stable yet is bounded
+by the list as well (`Merges.most_open`), and so is the window.
+
+A text is taken in blocks of `BLOCK` characters that end where a pre-token begins; a
+pre-token of more bytes than the lookahead goes through the window. Shorter ones are
+settled at once by a search for the one compatible path, and kept in bounded caches.
+Digests of ids and of the decoded text are fed block by block, so beside its text a
+row takes constant memory (the list of ids is only made if it is asked for).
 
 Inputs: null texts count as empty (no tokens); any length is encoded whole; rows
 are independent, so ties, repeats and other columns don't matter; an empty table
@@ -18,9 +25,9 @@ from __future__ import annotations
 import codecs
 import hashlib
 import json
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 from functools import lru_cache
-from itertools import chain
+from itertools import chain, islice
 
 import numpy as np
 import pyarrow as pa
@@ -28,12 +35,15 @@ import regex
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from ..sources.tables import table, workers
+from .textblocks import trim
 
 #: How the byte-level scheme cuts a text before merging (fixed value of the vocabulary file's format).
 PRETOKEN = regex.compile(r"""'(?:[sdmt]|ll|ve|re)| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+""")
 #: A space before something else than white space always begins a pre-token.
 CUT = regex.compile(r" (?=\S)")
 SPACES = regex.compile(r" \s| $")
+#: Characters of a text that are encoded at a time, and bytes of a long pre-token.
+BLOCK, STEP = 1 << 16, 4096
 #: Entries of the caches of a Python worker: of words, and of neighbours.
 CACHE, PAIRS = 80_000, 400_000
 
@@ -51,12 +61,20 @@ def byte_letters() -> dict[str, int]:
     return {chr(b): b for b in shown} | {chr(256 + i): b for i, b in enumerate(hidden)}
 
 
+def check_format(spec: dict) -> None:
+    """Refuse vocabulary files that would need another way to cut or to change texts."""
+    cut = spec.get("pre_tokenizer") or {}
+    if spec.get("normalizer") or spec["model"].get("type", "BPE") != "BPE" or cut.get("type") != "ByteLevel" or cut.get("add_prefix_space") or not cut.get("use_regex", True):
+        raise ValueError("not a byte-level BPE vocabulary without a normalizer and a prefix space")
+
+
 class Merges:
     """The merge list of one vocabulary file, as a transducer."""
 
     def __init__(self, path: str):
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
+        check_format(spec)
         letters = byte_letters()
         raw = lambda s: bytes(letters[c] for c in s)
         self.special = {x["content"]: x["id"] for x in spec.get("added_tokens", [])}
@@ -73,10 +91,10 @@ class Merges:
         for s, i in self.special.items():
             self.bytes[i] = s.encode()
         self.texts = [str(i) for i in range(n)]
-        #: No token is longer, so what lies further ahead can't touch the token that ends here.
-        self.lookahead = max(map(len, self.id))
-        #: Of the merges a text of this many bytes back can depend on, at worst.
-        self.proven_lookahead = len(self.rank) * self.lookahead
+        #: The longest product of a merge: what lies further ahead can't touch the token that ends here.
+        self.lookahead = max([1, *(len(self.bytes[made]) for _, made in self.rank.values())])
+        #: Bytes that can be open at worst: a decision hangs on a chain of merges, each of which acts once.
+        self.most_open = (len(self.rank) + 1) * self.lookahead
         self.single = [self.id[bytes([b])] for b in range(256)]
         self.fits: dict[int, bool] = {}  # first token << 32 | second
         whole = {b: i for b, i in self.id.items() if len(b) == 1 or self._merge(self._halves(b)) == [i]}
@@ -183,6 +201,8 @@ class Merges:
                 yield t
                 done += len(self.bytes[t])
             keep = min(done, end - self.lookahead)
+            if len(window) > self.most_open + len(block) + self.lookahead:
+                raise AssertionError("more bytes are open than the merge list allows")
             if keep > base:
                 for p in range(base, keep):
                     last.pop(p, None)
@@ -223,7 +243,7 @@ class Merges:
                                 self.small.clear()
                             self.small[w] = ids
                     else:
-                        ids = self.stream(b[i : i + 4096] for i in range(0, len(b), 4096))
+                        ids = self.stream(b[i : i + STEP] for i in range(0, len(b), STEP))
                 out += ids
             known = tuple(out)
         if len(s) <= 64:
@@ -235,11 +255,44 @@ class Merges:
 
     def encode(self, text: str, special: bool = True) -> list[int]:
         """Ids of the text; without special, texts that spell special tokens are ordinary ones."""
-        if not text:
-            return []
+        return list(chain.from_iterable(self.blocks(text, special)))
+
+    def blocks(self, text: str, special: bool = True) -> Iterator[list[int]]:
+        """The ids of a text, some at a time."""
         if special and self.special_cut is not None and any(s in text for s in self.special):
-            parts = self.special_cut.split(text)
-            return list(chain.from_iterable([self.special[x]] if x in self.special else self.encode(x) for x in parts))
+            for x in self.special_cut.split(text):
+                yield from [[self.special[x]]] if x in self.special else self.blocks(x, False)
+            return
+        at = 0
+        while at < len(text):
+            cut = CUT.search(text, at + BLOCK) if len(text) > at + BLOCK else None
+            end = cut.start() if cut else len(text)
+            if end - at > 2 * BLOCK:  # a long way without a safe cut: one pre-token after the other
+                end = yield from self._long(text, at, end)
+            else:
+                yield self._block(text[at:end])
+            at = end
+
+    def _long(self, text: str, at: int, end: int) -> Iterator[list[int]]:
+        """The ids of text[at:end], which pre-tokens fill; long ones go through the window. Returns end."""
+        out: list[int] = []
+        for w in PRETOKEN.finditer(text, at, end) if end == len(text) else PRETOKEN.finditer(text[at:end]):
+            if w.end() - w.start() <= self.lookahead:
+                out += self.word(w[0])
+            else:
+                own = w.string
+                for t in self.stream(own[i : min(i + STEP, w.end())].encode() for i in range(w.start(), w.end(), STEP)):
+                    out.append(t)
+                    if len(out) >= BLOCK:
+                        yield out
+                        out = []
+            if len(out) >= BLOCK:
+                yield out
+                out = []
+        yield out
+        return end
+
+    def _block(self, text: str) -> list[int]:
         first, *rest = CUT.split(text) if SPACES.search(text) else text.split(" ")
         cache, word = self.cache, self.word
         ids: list[int] = list(word(first)) if first else []
@@ -248,11 +301,12 @@ class Merges:
             ids += cache.get(s) or word(s)
         return ids
 
-    def decode(self, ids: list[int], block: int = 65_536) -> Iterator[str]:
+    def decode(self, ids: Iterable[int], block: int = 65_536) -> Iterator[str]:
         """Text of the ids, block by block; bytes that are cut by a block wait for the next."""
         machine = codecs.getincrementaldecoder("utf-8")("replace")
-        for i in range(0, len(ids), block):
-            yield machine.decode(b"".join(map(self.bytes.__getitem__, ids[i : i + block])))
+        todo = iter(ids)
+        while part := list(islice(todo, block)):
+            yield machine.decode(b"".join(map(self.bytes.__getitem__, part)))
         yield machine.decode(b"", True)
 
 
@@ -270,22 +324,26 @@ def encode_rows(path: str, with_ids: bool):
             text = batch.column(batch.num_columns - 1)
             counts, digests, back, flat, ends = [], [], [], [], [0]
             for value in text:
-                ids = m.encode(value.as_py() or "")
-                counts.append(len(ids))
-                digests.append(hashlib.sha256(",".join(map(m.texts.__getitem__, ids)).encode()).hexdigest())
-                h = hashlib.sha256()
-                for s in m.decode(ids):
-                    h.update(s.encode())
-                back.append(h.hexdigest())
-                if with_ids:
-                    flat.append(np.array(ids, np.int32))
-                    ends.append(ends[-1] + len(ids))
+                n, own, theirs, machine = 0, hashlib.sha256(), hashlib.sha256(), codecs.getincrementaldecoder("utf-8")("replace")
+                for ids in m.blocks(value.as_py() or ""):
+                    if ids:
+                        own.update(((n > 0) * "," + ",".join(map(m.texts.__getitem__, ids))).encode())
+                        theirs.update(machine.decode(b"".join(map(m.bytes.__getitem__, ids))).encode())
+                        n += len(ids)
+                        if with_ids:
+                            flat.append(np.array(ids, np.int32))
+                theirs.update(machine.decode(b"", True).encode())
+                counts.append(n)
+                digests.append(own.hexdigest())
+                back.append(theirs.hexdigest())
+                ends.append(ends[-1] + n)
             cols = [*batch.columns[:-1], pa.array(counts, pa.int64()), pa.array(digests, pa.string()), pa.array(back, pa.string())]
             names = [*batch.schema.names[:-1], "n_tokens", "ids_sha256", "decoded_sha256"]
             if with_ids:
                 cols.append(pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(np.concatenate(flat) if flat else [], pa.int32())))
                 names.append("token_ids")
             yield pa.RecordBatch.from_arrays(cols, names)
+        trim()
 
     return run
 

@@ -20,7 +20,8 @@ from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window, functions as F
 
-from ..sources.tables import table
+from ..sources.tables import table, written
+from .textblocks import few
 
 #: Fewest words of an item, and seeds that must agree.
 SHORT, VOTES = 3, 2
@@ -89,8 +90,8 @@ def leaks(docs: DataFrame, benchmark: DataFrame, *, key: str = "doc_id", text: s
     votes = ours.select("row", "k", F.xxhash64("word").alias("h")).join(side, "h").groupBy("row", "no", (F.col("k") - F.col("at")).alias("shift")).agg(F.count(F.lit(1)).alias("votes"))
     sizes = items.select("no", F.size("raw").alias("n"))
     pairs = votes.filter(F.col("votes") >= VOTES).join(F.broadcast(sizes) if count <= MOST_SEEDS else sizes, "no")
-    asked = pairs.groupBy("row").agg(F.collect_list(F.struct("no", "n", "shift")).alias("pairs"))
-    held = rows.join(asked, "row").select("id", "pairs", words_of(canonical(F.col("text"), True)).alias("words"))
+    asked = written(pairs.groupBy("row").agg(F.collect_list(F.struct("no", "n", "shift")).alias("pairs")), "asked")
+    held = rows.join(few(asked.select("row")), "row", "left_semi").join(asked, "row").select("id", "pairs", words_of(canonical(F.col("text"), True)).alias("words"))
     cut = lambda p: F.slice(F.col("words"), F.greatest(p["shift"], F.lit(0)) + 1, F.greatest(p["n"] + F.least(p["shift"], F.lit(0)), F.lit(0)))
     each = held.select("id", F.explode(F.transform("pairs", lambda p: F.struct(p["no"].alias("no"), p["shift"].alias("shift"), cut(p).alias("here")))).alias("p")).select("id", "p.*")
     small = items.agg(F.sum(F.size("raw"))).first()[0] <= MOST_WORDS

@@ -11,11 +11,11 @@ equal answers; ties go to the first class in alphabetical order.
 
 from __future__ import annotations
 
-import re
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import regex
 from pyspark.sql import Column, DataFrame, SparkSession, functions as F
 
 from ..sources.tables import table, workers
@@ -33,7 +33,7 @@ FAMILIES = {
     **dict.fromkeys("fi et hu".split(), "uralic"),
     **dict.fromkeys("tr az kk uz ky tk".split(), "turkic"),
 }
-LETTER = re.compile(r"[^\W\d_]")
+LETTER = regex.compile(r"\p{L}")
 _FOLD = np.arange(256, dtype=np.uint32)
 _FOLD[[*range(0x61), *range(0x7B, 0x80)]] = 0x20
 

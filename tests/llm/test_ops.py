@@ -6,6 +6,7 @@ import itertools
 import json
 import random
 import struct
+import tracemalloc
 import zlib
 
 import duckdb
@@ -25,7 +26,7 @@ from rootweave.llm import op7_substrings as op7
 from rootweave.llm import op8_decontamination as op8
 from rootweave.llm import op9_language as op9
 from rootweave.llm import op10_jaccard as op10
-from rootweave.llm import queries
+from rootweave.llm import queries, textblocks
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long, bucket string, key string"
 LONG = "longword" * 3000
@@ -67,6 +68,34 @@ def test_a_stream_in_blocks_gives_the_same_tokens(bpe):
         assert list(ours.stream(s[i : i + size] for i in range(0, len(s), size))) == theirs.encode(s.decode(), add_special_tokens=False).ids
 
 
+def test_texts_without_a_cut_take_a_window_only(bpe, monkeypatch):
+    ours, theirs = bpe
+    monkeypatch.setattr(op5, "BLOCK", 64)
+    rng = random.Random(5)
+    texts = ["".join(rng.choice("abcdefé日 '\n1") for _ in range(n)) for n in (63, 64, 65, 700)]
+    texts += ["x" * 4000, "ab12" * 900 + " tail word", "word " * 500, " " * 900 + "z", "é" * 1000]
+    for s in texts:
+        parts = list(ours.blocks(s))
+        assert list(itertools.chain.from_iterable(parts)) == theirs.encode(s, add_special_tokens=False).ids
+        assert max(map(len, parts)) <= 400
+    held = []
+    word = "".join(rng.choice("abcdefghtionersAB") for _ in range(200_000)).encode()
+    tracemalloc.start()
+    for i, _ in enumerate(ours.stream(word[k : k + 4096] for k in range(0, len(word), 4096))):
+        if i % 5000 == 0:
+            held.append(tracemalloc.get_traced_memory()[0])
+    tracemalloc.stop()
+    assert max(held) < held[0] + (8 << 20)
+
+
+def test_other_vocabularies_are_refused():
+    good = {"model": {"type": "BPE"}, "pre_tokenizer": {"type": "ByteLevel", "add_prefix_space": False}}
+    op5.check_format(good)
+    for bad in ({"normalizer": {"type": "NFC"}}, {"pre_tokenizer": {"type": "Whitespace"}}, {"model": {"type": "Unigram"}}):
+        with pytest.raises(ValueError):
+            op5.check_format(good | bad)
+
+
 def test_op5_rows(spark, bpe):
     got = {(r.doc_id, r.n_tokens, r.ids_sha256, r.decoded_sha256) for r in op5.encode(docs(spark, ODD)).collect()}
     want = set()
@@ -216,7 +245,7 @@ def test_op9_families_then_languages(spark, sf):
     got = op9.predict(rows, op9.fit(rows), keep=("doc_id", "lang", "text"))
     out = got.filter(op9.held_out(F.col("doc_id"))).collect()
     assert sum(r.lang == r.lang_pred for r in out) >= 0.95 * len(out)
-    odd = {r.doc_id: (r.lang_pred, r.score) for r in op9.predict(docs(spark, [*ODD[:3], (8, "12 34 !!")]), op9.fit(rows)).collect()}
+    odd = {r.doc_id: (r.lang_pred, r.score) for r in op9.predict(docs(spark, [*ODD[:3], (8, "12 34 !!"), (10, "½ ² Ⅷ _")]), op9.fit(rows)).collect()}
     assert set(odd.values()) == {("und", 0.0)}
     assert {r.lang_pred for r in op9.predict(docs(spark, ODD), None).collect()} == {"und"}
 
@@ -306,7 +335,7 @@ def brute_groups(rows, width=5, threshold=75):
 def test_op10_against_brute_force(spark, monkeypatch, threshold, options):
     """Also with symbols cut into blocks of two sets, and with sketches of so few parts that no set has enough symbols."""
     monkeypatch.setattr(op10, "PAIRS", 1 if options else 16)
-    monkeypatch.setattr(op10, "MOST_SENT", 0 if options else 1 << 20)
+    monkeypatch.setattr(textblocks, "MOST_SENT", 0 if options else 1 << 20)
     rng = random.Random(7)
     rows = [*ODD, *[(None, f"nobody {i % 3} has an id for these seven words") for i in range(9)]]
     for base in range(6):
