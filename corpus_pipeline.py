@@ -12,6 +12,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from rootweave.llm import op2_secrets, op5_bpe, op8_decontamination, op9_language, op10_jaccard
+from rootweave.llm.textblocks import few
 from rootweave.sources.tables import table, written
 
 #: Column that tells rows apart within a stage.
@@ -29,20 +30,34 @@ def keyed(docs: DataFrame) -> DataFrame:
     return docs.withColumn(ROW, F.greatest(F.xxhash64("doc_id", "text"), F.lit(op10_jaccard.NONE + 1)))
 
 
+def without(rows: DataFrame, gone: DataFrame, repeated: DataFrame | None = None) -> DataFrame:
+    """rows but those whose ROW is in gone; of those whose ROW is in repeated one each stays.
+
+    Only keys travel while they are few; the texts stay where they are.
+    """
+    if repeated is None:
+        return rows.join(few(gone), ROW, "left_anti")
+    once = rows.join(few(gone.unionByName(repeated).distinct()), ROW, "left_anti")
+    again = rows.join(few(repeated.join(gone, ROW, "left_anti")), ROW, "left_semi").dropDuplicates([ROW])
+    return once.unionByName(again)
+
+
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Keep one document of each group: the one with the smallest id, or any if none has an id."""
     rows = keyed(docs)
-    groups = op10_jaccard.groups(rows, key=ROW).select(ROW, "component_id").distinct()
+    groups = op10_jaccard.groups(rows, key=ROW).groupBy(ROW).agg(F.first("component_id").alias("component_id"), F.count(F.lit(1)).alias("times"))
+    groups = written(rows.select(ROW, "doc_id").distinct().join(groups, ROW), "row-groups")
     first = F.min(F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", ROW)).alias("first")
-    keep = rows.select(ROW, "doc_id").join(groups, ROW).groupBy("component_id").agg(first).select(f"first.{ROW}").distinct()
-    return rows.join(keep, ROW, "left_semi").dropDuplicates([ROW]).select(*docs.columns)
+    keep = groups.groupBy("component_id").agg(first).select(f"first.{ROW}")
+    gone = written(groups.select(ROW).join(keep, ROW, "left_anti"), "gone")
+    return without(rows, gone, written(groups.filter("times > 1").select(ROW), "repeated")).select(*docs.columns)
 
 
 def decontaminate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drop the documents that hold a benchmark item."""
     rows = keyed(docs)
     found = op8_decontamination.leaks(rows, table(spark, sf_dir, "benchmark"), key=ROW)
-    return rows.join(found.select(ROW).distinct(), ROW, "left_anti").select(*docs.columns)
+    return without(rows, written(found.select(ROW).distinct(), "leaks")).select(*docs.columns)
 
 
 def secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
