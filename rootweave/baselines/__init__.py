@@ -3,7 +3,7 @@
 from .contraction import decompose_contract, random_contract, recursive_sql, two_star
 from .hooking import edge_once, frontier_filter, hook_jump_classic, root_edges_full_jump, segments
 from .propagation import propagate, propagate_delta, propagate_jump, range_propagate, worklist
-from .traversal import bfs_components, disjoint_sets, giant_then_propagate, traverse_serial
+from .traversal import bfs_components, disjoint_sets, edge_once_serial, giant_then_propagate, traverse_serial
 
 #: By the codes of the survey.
 ALL = {
@@ -23,10 +23,20 @@ ALL = {
     "P5": giant_then_propagate,
     "P6": decompose_contract,
     "S1": lambda e, v: traverse_serial(e, v, "dfs"),
-    "S2": lambda e, v: edge_once(e, v, "sync"),
+    "S2": edge_once_serial,
     "S3": lambda e, v: traverse_serial(e, v, "bfs"),
     "S4": lambda e, v: traverse_serial(e, v, "bfs", "csr"),
     "X1": two_star,
     "X2": random_contract,
     "X3": recursive_sql,
 }
+#: Other modes of the same codes.
+MODES = {
+    "T2_id": lambda e, v: disjoint_sets(e, v, "id"),
+    "P2_sync": lambda e, v: edge_once(e, v, "sync"),
+    "P2_blocked": lambda e, v: edge_once(e, v, "blocked"),
+    "P3_pull": lambda e, v: bfs_components(e, v, "pull"),
+    "P3_auto": lambda e, v: bfs_components(e, v, "auto"),
+    "P6_det": lambda e, v: decompose_contract(e, v, mode="det"),
+    "P6_nondet": lambda e, v: decompose_contract(e, v, mode="nondet"),
+}

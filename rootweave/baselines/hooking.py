@@ -65,7 +65,7 @@ def edge_once(edges: DataFrame, vertices: DataFrame, mode: str = "async", blocks
     """Each edge once from one side: in forests that merge, in rounds, or block by block."""
     workers(edges.sparkSession)
     if mode == "async":
-        return with_vertices(merge_tree(edges), vertices)
+        return with_vertices(merge_tree(edges, ("own_id", "full", "full")), vertices)
     if mode == "sync":
         return relational(edges, vertices, "own_id", "single", "full", False, None, 32, 64).labels
     parent = written(start(edges, vertices, "own_id"), "parent")

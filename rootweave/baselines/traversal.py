@@ -10,12 +10,16 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
 from ..operators.engine import with_vertices
-from ..operators.kernel import columns
+from ..operators.kernel import Scalar, columns
 from ..operators.model import both_ways
 from ..sources.tables import workers, written
 from .propagation import propagate
 
 
+#: See reached.
+WIDE = 14
+
+
 def _one_task(edges: DataFrame, vertices: DataFrame, label) -> DataFrame:
     """label(n, lo, hi) -> array of the smallest member of each vertex's set, on dense ids."""
 
@@ -84,11 +88,27 @@ def disjoint_sets(edges: DataFrame, vertices: DataFrame, link: str = "size") ->
     return _one_task(edges, vertices, label)
 
 
+def edge_once_serial(edges: DataFrame, vertices: DataFrame) -> DataFrame:
+    """Each edge once, in one task: own ids at first, every path straight to its root."""
+
+    def label(n, lo, hi):
+        k = Scalar("own_id", "full", "full")
+        k.add(n, lo.tolist(), hi.tolist())
+        return k.flatten()
+
+    return _one_task(edges, vertices, label)
+
+
 def reached(both: DataFrame, source: DataFrame, direction: str = "push", tag: str = "bfs") -> DataFrame:
-    """(v) of all vertices that the sources reach, by frontiers."""
+    """(v) of all vertices that the sources reach, by frontiers.
+
+    push: the frontier's edges; pull: the edges of all unseen vertices; auto: pull
+    while the frontier holds more than 1/WIDE of all vertices.
+    """
     seen = front = written(source.select("v"), tag)
-    while not front.isEmpty():
-        if direction == "pull":
+    n = both.select("a").distinct().count() if direction == "auto" else 0
+    while (size := front.count()):
+        if direction == "pull" or size * WIDE > n > 0:
             step = both.join(seen.select(F.col("v").alias("b")), "b", "left_anti").join(front.select(F.col("v").alias("a")), "a", "left_semi").select(F.col("b").alias("v")).distinct()
         else:
             step = both.join(front.select(F.col("v").alias("a")), "a").select(F.col("b").alias("v")).distinct().join(seen, "v", "left_anti")

@@ -68,10 +68,12 @@ def lsh_pairs(vectors: DataFrame, key: str, vector: str, threshold: float, plane
         return F.when(F.aggregate(F.zip_with("x", plane, lambda a, b: a * b), F.lit(0.0), lambda s, c: s + c) >= 0, 1 << k).otherwise(0)
 
     hashes = F.array(*[F.struct(F.lit(b).alias("band"), sum((sign(k) for k in range(planes)), F.lit(0)).alias("h")) for b in range(bands)])
-    banded = unit.select("v", "x", "norm", F.explode(hashes).alias("k"))
-    a, b = banded.select("k", F.col("v").alias("lo"), F.col("x").alias("x1"), F.col("norm").alias("n1")), banded.select("k", F.col("v").alias("hi"), F.col("x").alias("x2"), F.col("norm").alias("n2"))
+    banded = written(unit.select("v", F.explode(hashes).alias("k")).select("v", "k.band", "k.h"), "bands")
+    a, b = banded.withColumnRenamed("v", "lo"), banded.withColumnRenamed("v", "hi")
+    pairs = a.join(b, ["band", "h"]).filter("lo < hi").select("lo", "hi").distinct()  # ids only; the vectors come after
+    x, y = (unit.select(F.col("v").alias(c), F.col("x").alias(f"x{i}"), F.col("norm").alias(f"n{i}")) for c, i in (("lo", 1), ("hi", 2)))
     dot = F.aggregate(F.zip_with("x1", "x2", lambda p, q: p * q), F.lit(0.0), lambda s, c: s + c)
-    return a.join(b, "k").filter("lo < hi").filter(dot >= threshold * F.col("n1") * F.col("n2")).select("lo", "hi").distinct()
+    return pairs.join(x, "lo").join(y, "hi").filter(dot >= threshold * F.col("n1") * F.col("n2")).select("lo", "hi")
 
 
 def start_depths(parent: DataFrame) -> DataFrame:

@@ -1,7 +1,8 @@
 """Union-find inside one task: spanning forests of whatever edges the task holds.
 
-`contract` works on whole arrays at a time; `Scalar` takes one edge after the
-other and counts every parent it reads and writes. Both are pure functions of
+`contract` works on whole arrays at a time, with the same choice of start value,
+shortening and final pass; `Scalar` takes one edge after the other and counts every
+parent it reads and writes. Both are pure functions of
 their input, so a task that runs again gives the same rows.
 """
 
@@ -17,21 +18,68 @@ JUMPS = ("full", "single", "none", "skip", "alternate")
 FINALS = ("skip", "full", "single")
 
 
-def contract(lo: np.ndarray, hi: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Ids that occur, ascending, and the smallest id of the set each is in."""
+def dense(lo: np.ndarray, hi: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Ids that occur, ascending, and the place of each end among them; by a bitmap where the ids lie close."""
+    if not len(lo):
+        return lo, lo, hi
+    low = int(min(lo.min(), hi.min()))
+    span = int(max(lo.max(), hi.max())) - low + 1
+    if span <= 8 * len(lo) + 1024:
+        seen = np.zeros(span, bool)
+        seen[lo - low] = seen[hi - low] = True
+        place = np.cumsum(seen) - 1
+        return np.flatnonzero(seen) + low, place[lo - low], place[hi - low]
     ids, at = np.unique(np.concatenate([lo, hi]), return_inverse=True)
-    a, b = at[: len(lo)], at[len(lo) :]
+    return ids, at[: len(lo)], at[len(lo) :]
+
+
+def climb(p: np.ndarray, v: np.ndarray) -> np.ndarray:
+    """Roots of v; the parents stay as they are."""
+    while not np.array_equal(up := p[v], v):
+        v = up
+    return v
+
+
+def contract(lo: np.ndarray, hi: np.ndarray, start: str = "first_smaller", jump: str = "skip", final: str = "single") -> tuple[np.ndarray, np.ndarray]:
+    """Ids that occur, ascending, and the smallest id of the set each is in; lo < hi.
+
+    All edges at a time: each round the ends of the live edges move up and the paths
+    get shorter as `jump` says, edges inside one tree leave, and the larger ends that
+    are roots point to the smallest end that meets them. An edge whose larger end
+    isn't a root, or lost, goes on from there.
+    """
+    ids, a, b = dense(lo, hi)
     p = np.arange(len(ids))
-    np.minimum.at(p, np.maximum(a, b), np.minimum(a, b))
-    while True:
+    if start == "smallest":
+        np.minimum.at(p, b, a)
+    elif start == "first_smaller":
+        p[b[::-1]] = a[::-1]
+    while len(a):
+        if jump == "skip":
+            a, b = p[a], p[b]
+            p = p[p]
+        elif jump == "full":
+            while not np.array_equal(q := p[p], p):
+                p = q
+            a, b = p[a], p[b]
+        else:
+            x, y = climb(p, a), climb(p, b)
+            if jump == "single":
+                p[a], p[b] = x, y
+            a, b = x, y
+        live = a != b
+        a, b = np.minimum(a[live], b[live]), np.maximum(a[live], b[live])
+        root = p[b] == b
+        np.minimum.at(p, b[root], a[root])
+    if final == "single":
+        todo = np.flatnonzero(p[p] != p)
+        while len(todo):
+            p[todo] = p[p[todo]]
+            todo = todo[p[p[todo]] != p[todo]]
+    else:
         while not np.array_equal(q := p[p], p):
             p = q
-        a, b = p[a], p[b]
-        live = a != b
-        if not live.any():
-            return ids, ids[p]
-        a, b = a[live], b[live]
-        np.minimum.at(p, np.maximum(a, b), np.minimum(a, b))
+    return ids, ids[p]
 
 
 class Scalar:
@@ -124,7 +172,7 @@ def columns(batches: Iterator[pa.RecordBatch], *names: str) -> list[np.ndarray]:
     return [np.concatenate([g[i] for g in got]) if got else np.zeros(0, np.int64) for i in range(len(names))]
 
 
-def forest(every: int):
+def forest(every: int, start: str = "first_smaller", jump: str = "skip", final: str = "single"):
     """For mapInArrow: edges (lo, hi) in, a spanning forest (lo = root, hi = member) of the task's edges out.
 
     Edges are folded in whenever `every` have come, so a task holds its vertices and one block of edges.
@@ -137,7 +185,7 @@ def forest(every: int):
 
         def fold():
             a, b = columns(held, "lo", "hi")
-            ids, root = contract(np.concatenate([lo, a]), np.concatenate([hi, b]))
+            ids, root = contract(np.concatenate([lo, a]), np.concatenate([hi, b]), start, jump, final)
             return root[root != ids], ids[root != ids]
 
         for batch in batches:

@@ -30,15 +30,20 @@ def check(df: DataFrame, *names: str) -> None:
             raise BadGraph(f"{n} is {df.schema[n].dataType.simpleString()}, not an integer; see ids.encode")
 
 
+def oriented(edges: DataFrame, src: str = "src", dst: str = "dst", pos: str | None = None) -> DataFrame:
+    """Every edge from its smaller to its larger end, row by row; loops and edges without an end go, repeats stay."""
+    check(edges, src, dst)
+    a, b = F.col(src).cast("long"), F.col(dst).cast("long")
+    pairs = edges.select(F.least(a, b).alias("lo"), F.greatest(a, b).alias("hi"), a.alias("a"), b.alias("b"), *([F.col(pos).cast("long").alias("pos")] if pos else []))
+    return pairs.filter("a <> b").drop("a", "b")
+
+
 def canonicalise(edges: DataFrame, src: str = "src", dst: str = "dst", pos: str | None = None) -> DataFrame:
-    """Each undirected edge once, from the smaller to the larger end; loops and edges without an end go.
+    """Each undirected edge once, from the smaller to the larger end.
 
     With pos, each edge keeps its smallest place in the list order.
     """
-    check(edges, src, dst)
-    a, b = F.col(src).cast("long"), F.col(dst).cast("long")
-    pairs = edges.select(F.least(a, b).alias("lo"), F.greatest(a, b).alias("hi"), a.alias("a"), b.alias("b"), *([F.col(pos).cast("long").alias("pos")] if pos else []))
-    pairs = pairs.filter("a <> b").drop("a", "b")
+    pairs = oriented(edges, src, dst, pos)
     return pairs.groupBy("lo", "hi").agg(F.min("pos").alias("pos")) if pos else pairs.distinct()
 
 

@@ -62,6 +62,22 @@ def flatten(parent: DataFrame, kind: str = "single", tag: str = "flat") -> tuple
             return done, joins
 
 
+def climb(edges: DataFrame, parent: DataFrame) -> tuple[DataFrame, int]:
+    """(v, p): the root of every end of the edges, and how many joins the walk took; the parent table stays as it is."""
+    at, joins = edges.select(F.explode(F.array("lo", "hi")).alias("v")).distinct().select("v", F.col("v").alias("r")), 0
+    up = parent.select(F.col("v").alias("r"), F.col("p").alias("g"))
+    while True:
+        at, joins = written(at.join(up, "r").select("v", F.col("g").alias("r"), (F.col("g") != F.col("r")).alias("moved")), "walk"), joins + 1
+        if at.filter("moved").isEmpty():
+            return at.select("v", F.col("r").alias("p")), joins
+        at = at.select("v", "r")
+
+
+def pointed(parent: DataFrame, roots: DataFrame) -> DataFrame:
+    """The parent table with the vertices of roots (v, p) pointing straight at their root."""
+    return parent.join(roots.withColumnRenamed("p", "r"), "v", "left").select("v", F.coalesce("r", "p").alias("p"))
+
+
 def relabel(edges: DataFrame, parent: DataFrame) -> DataFrame:
     """Edges between the parents of their ends; those inside one tree are retired."""
     low, high = parent.select(F.col("v").alias("lo"), F.col("p").alias("a")), parent.select(F.col("v").alias("hi"), F.col("p").alias("b"))
@@ -74,6 +90,6 @@ def elect(edges: DataFrame) -> DataFrame:
     return edges.groupBy(F.col("hi").alias("v")).agg(F.min("lo").alias("q"))
 
 
-def hook(parent: DataFrame, edges: DataFrame) -> DataFrame:
+def hook(parent: DataFrame, edges: DataFrame, won: DataFrame | None = None) -> DataFrame:
     """Point each larger root to the smaller end that won it; other parents never change here."""
-    return parent.join(elect(edges), "v", "left").select("v", F.when(F.col("p") == F.col("v"), F.coalesce("q", "p")).otherwise(F.col("p")).alias("p"))
+    return parent.join(elect(edges) if won is None else won, "v", "left").select("v", F.when(F.col("p") == F.col("v"), F.coalesce("q", "p")).otherwise(F.col("p")).alias("p"))

@@ -68,7 +68,7 @@ CLOSED = {
     "chain": "SELECT o_orderkey AS vertex, min(o_orderkey) OVER (PARTITION BY o_custkey) AS component FROM orders",
     "eventchain": "SELECT event_id AS vertex, min(event_id) OVER (PARTITION BY user_id) AS component FROM events",
     "longpath": "SELECT event_id AS vertex, min(event_id) OVER (PARTITION BY ts::DATE) AS component FROM events",
-    "turns": "SELECT (conv_id * 1000 + turn)::BIGINT AS vertex, min((conv_id * 1000 + turn)::BIGINT) OVER (PARTITION BY conv_id) AS component FROM conversations",
+    "turns": "SELECT (conv_id * 1048576 + turn)::BIGINT AS vertex, min((conv_id * 1048576 + turn)::BIGINT) OVER (PARTITION BY conv_id) AS component FROM conversations",
     "dedup_exact": "SELECT doc_id AS vertex, min(doc_id) OVER (PARTITION BY md5(text)) AS component FROM documents",
     "hosts": "SELECT v AS vertex, min(v) OVER (PARTITION BY h) AS component FROM (SELECT 2 * page_id AS v, split_part(url, '/', 3) AS h FROM pages UNION SELECT (2 * ('0x' || substr(md5(split_part(url, '/', 3)), 1, 15))::BIGINT + 1)::BIGINT, split_part(url, '/', 3) FROM pages)",
     "sessions": """SELECT event_id AS vertex, min(event_id) OVER (PARTITION BY user_id, g) AS component FROM (
@@ -168,8 +168,11 @@ for _s in kernel.STARTS:
     for _j in ("full", "single", "none", "skip"):
         for _f in kernel.FINALS:
             query(f"variant_{_s}_{_j}_{_f}", cc_sql("citation"))(lambda s, d, a=_s, b=_j, c=_f: labels(s, d, "citation", engine="local", start=a, jump=b, final=c))
+for _s in kernel.STARTS:
+    for _j in ("full", "single", "none", "skip"):
+        query(f"hybrid_{_s}_{_j}", cc_sql("citation"))(lambda s, d, a=_s, b=_j: labels(s, d, "citation", engine="hybrid", start=a, jump=b))
 query("variant_first_smaller_alternate_single", cc_sql("citation"))(lambda s, d: labels(s, d, "citation", engine="local", jump="alternate"))
-for _j in ("full", "single", "skip"):
+for _j in ("full", "single", "skip", "none"):
     query(f"relational_{_j}", cc_sql("dedup_exact"))(lambda s, d, j=_j: labels(s, d, "dedup_exact", engine="relational", jump=j, settle=False))
 
 for _e in ("relational", "forest", "hybrid", "star", "local"):
@@ -189,6 +192,8 @@ def reordered(spark: SparkSession, sf_dir: str) -> DataFrame:
 for _c, _b in baselines.ALL.items():
     _w = "turns" if _c == "X3" else "copurchase"
     query(f"base_{_c}", cc_sql(_w))(lambda s, d, b=_b, w=_w: b(*canonical(s, d, w)))
+for _c, _b in baselines.MODES.items():
+    query(f"base_{_c}", cc_sql("copurchase"))(lambda s, d, b=_b: b(*canonical(s, d, "copurchase")))
 
 # ---- extensions, load balance, measures ----
 
@@ -217,7 +222,7 @@ query("bin_worklist", f"WITH {graph_sql('supply')}, {_DEG} SELECT v, degree, {_B
 query("bin_three_lists", f"WITH {graph_sql('supply')}, {_DEG} SELECT v, degree, {_BIN} AS bin FROM deg")(lambda s, d: skew.three_lists(canonical(s, d, "supply")[0]))
 query("salted_election", f"WITH {graph_sql('supply')} SELECT hi AS v, min(lo) AS q FROM es GROUP BY hi")(lambda s, d: skew.salted_min(canonical(s, d, "supply")[0], 32))
 
-PROFILED = ("copurchase", "islands", "chain", "turns", "citation", "community")
+PROFILED = tuple(WORKLOADS)
 
 
 @query(
@@ -235,6 +240,19 @@ def graph_profile(spark, sf_dir):
     return out
 
 
+@query(
+    "measure_spreads",
+    "WITH "
+    + ", ".join(f"p_{k} AS (WITH {graph_sql(k)} SELECT (SELECT count(*) FROM vs)::DOUBLE AS n, (SELECT count(*) FROM ds)::DOUBLE AS m)" for k in WORKLOADS)
+    + f", p AS ({' UNION ALL '.join(f'SELECT n, m, m / n AS d FROM p_{k}' for k in WORKLOADS)}) SELECT round(max(n) / min(n), 4) AS n_spread, round(max(m) / min(m), 4) AS m_spread, round(max(d) / min(d), 4) AS degree_spread FROM p WHERE m > 0",
+)
+def measure_spreads(spark, sf_dir):
+    """How far the graphs differ: the largest over the smallest number of vertices, edges and mean degree."""
+    p = written(graph_profile(spark, sf_dir), "profile").filter("m > 0")
+    spread = lambda c, name: F.round(F.max(c) / F.min(c), 4).alias(name)
+    return p.agg(spread(F.col("n").cast("double"), "n_spread"), spread(F.col("m").cast("double"), "m_spread"), spread(F.col("m") / F.col("n"), "degree_spread"))
+
+
 @query("path_length_stats", f"WITH RECURSIVE {_CHAIN}, par AS MATERIALIZED {_SMALL}, up(v, p, d) AS (SELECT v, p, CASE WHEN v = p THEN 0 ELSE 1 END FROM par UNION ALL SELECT up.v, par.p, d + 1 FROM up JOIN par ON par.v = up.p WHERE par.p <> up.p) SELECT round(avg(d), 6) AS mean, max(d)::BIGINT AS longest FROM (SELECT v, max(d) AS d FROM up GROUP BY v)")
 def path_length_stats(spark, sf_dir):
     return extensions.start_depths(chain_parent(spark, sf_dir)).agg(F.round(F.avg("depth"), 6).alias("mean"), F.max("depth").alias("longest"))
@@ -252,6 +270,37 @@ def measure_counters(spark, sf_dir):
     return out
 
 
+@query("measure_reads_per_write")
+def measure_reads_per_write(spark, sf_dir):
+    """(jump, reads_per_write, path_mean, path_max) of the edge-by-edge kernel."""
+    return measure_counters(spark, sf_dir).groupBy("jump").pivot("name", ["reads", "writes", "path_mean", "path_max"]).agg(F.first("value")).select("jump", F.round(F.col("reads") / F.col("writes"), 4).alias("reads_per_write"), F.round("path_mean", 4).alias("path_mean"), "path_max")
+
+
+@query("measure_rounds")
+def measure_rounds(spark, sf_dir):
+    """(jump, rounds, visits_per_edge, self_joins, lost) of the relational engine."""
+    edges, vertices = canonical(spark, sf_dir, "sparse_bipartite")
+    m = max(1, edges.count())
+    rows = []
+    for j in ("full", "single", "none", "skip"):
+        got = connected_components(edges, vertices, src="lo", dst="hi", engine="relational", jump=j, settle=False)
+        total = lambda name, got=got: float(sum(x["value"] for x in got.metrics if x["name"] == name))
+        rows.append((j, got.rounds, round((m + total("live_edges")) / m, 4), int(total("self_joins")), int(total("lost"))))
+    return spark.createDataFrame(rows, "jump string, rounds int, visits_per_edge double, self_joins long, lost long")
+
+
+_HOOKS = "live AS (SELECT DISTINCT least(x.p, y.p) AS lo, greatest(x.p, y.p) AS hi FROM es JOIN par x ON x.v = lo JOIN par y ON y.v = hi WHERE x.p <> y.p)"
+
+
+@query("measure_first_round", f"WITH {_G}, par AS {_SMALL}, {_HOOKS} SELECT (SELECT count(*) FROM es) AS m, (SELECT count(*) FROM live) AS live_edges, (SELECT count(DISTINCT hi) FROM live) AS hooks, (SELECT count(*) - count(DISTINCT hi) FROM live) AS lost")
+def measure_first_round(spark, sf_dir):
+    """Edges that live after the first relabelling, the hooks that win and those that lose."""
+    edges, vertices = canonical(spark, sf_dir, "copurchase")
+    live = written(phases.relabel(edges, phases.start(edges, vertices, "smallest")), "live")
+    count = F.count(F.lit(1))
+    return live.agg(F.lit(edges.count()).cast("long").alias("m"), count.alias("live_edges"), F.count_distinct("hi").alias("hooks"), (count - F.count_distinct("hi")).alias("lost"))
+
+
 # ---- invariants: a row count that must be 0, or two counts that must agree ----
 
 _ZERO = "SELECT 0::BIGINT AS faults"
@@ -351,13 +400,13 @@ query("json_bipartite", f"WITH {graph_sql('json')} SELECT lo, hi FROM es")(lambd
 def udtf_local(spark, sf_dir):
     """Components within each conversation by the table function; lone turns complete them."""
     edges, vertices = WORKLOADS["turns"].graph(spark, sf_dir)
-    e = canonicalise(edges).withColumn("bucket", F.floor(F.col("lo") / 1000))
+    e = canonicalise(edges).withColumn("bucket", F.shiftright("lo", 20))
     return vertices.select(F.col("v").alias("vertex")).join(udfs.local_by_udtf(e, "bucket"), "vertex", "left").select("vertex", F.coalesce("component", "vertex").alias("component"))
 
 
 @query("grouped_local", cc_sql("turns", "SELECT v AS vertex, lab AS component FROM cc SEMI JOIN ds ON a = v"))
 def grouped_local(spark, sf_dir):
-    e = canonicalise(WORKLOADS["turns"].graph(spark, sf_dir)[0]).withColumn("bucket", F.floor(F.col("lo") / 1000))
+    e = canonicalise(WORKLOADS["turns"].graph(spark, sf_dir)[0]).withColumn("bucket", F.shiftright("lo", 20))
     return udfs.component_of_group(e, "bucket").select("vertex", "component")
 
 
@@ -381,13 +430,13 @@ def stream_sessions(spark, sf_dir):
     return got.select("user_id", F.unix_micros(F.col("session_window.start")).alias("first_us"), "n")
 
 
-_WINDOWED = """t AS (SELECT CAST(floor(epoch_us(ts) / 86400000000) AS BIGINT) AS w, CAST(floor(epoch_us(ts) / 300000000) AS BIGINT) AS b, event_type, CAST(floor(epoch_us(ts) / 86400000000) AS BIGINT) * 1048576 + user_id AS v FROM events),
+_WINDOWED = """t AS (SELECT CAST(floor(epoch_us(ts) / 86400000000) AS BIGINT) AS w, CAST(floor(epoch_us(ts) / 300000000) AS BIGINT) AS b, event_type, CAST(floor(epoch_us(ts) / 86400000000) AS BIGINT) * 1099511627776 + user_id AS v FROM events),
 vs AS MATERIALIZED (SELECT DISTINCT v FROM t),
 es AS (SELECT DISTINCT v AS x, min(v) OVER (PARTITION BY w, b, event_type) AS y FROM t),
 ds AS MATERIALIZED (SELECT x AS a, y AS b FROM es WHERE x <> y UNION SELECT y, x FROM es WHERE x <> y)"""
 
 
-@query("stream_tumbling_counts", keyed(_WINDOWED, "SELECT (v // 1048576)::BIGINT AS window_day, count(DISTINCT lab) AS n_components FROM cc GROUP BY ALL"))
+@query("stream_tumbling_counts", keyed(_WINDOWED, "SELECT (v // 1099511627776)::BIGINT AS window_day, count(DISTINCT lab) AS n_components FROM cc GROUP BY ALL"))
 def stream_tumbling_counts(spark, sf_dir):
     """Components of each day's graph of users who act together, from a stream of events."""
     tag = f"stream-{uuid.uuid4().hex}"
@@ -395,7 +444,7 @@ def stream_tumbling_counts(spark, sf_dir):
     seen = incremental.to_table(incremental.replayed(rows, f"{tag}/in"), tag, "append")
     edges, vertices = incremental.windowed_graph(seen)
     got = connected_components(edges, vertices).labels
-    return got.groupBy(F.floor(F.col("vertex") / (1 << 20)).alias("window_day")).agg(F.count_distinct("component").alias("n_components"))
+    return got.groupBy(F.shiftright("vertex", 40).alias("window_day")).agg(F.count_distinct("component").alias("n_components"))
 
 
 def queries() -> dict[str, Query]:

@@ -2,7 +2,7 @@
 
 Tables stand in braces. A few constructs that the two spell differently are
 macros: HASH7[s] and HASH15[s] (leading hex digits of md5 as a number), US[t]
-(microseconds), LINES[s], HREFS[s], JSONK[s], UPTO[n], DOT[x], NORM[x]. String ends of edges (hosts, hrefs)
+(microseconds), LINES[s], HREFS[s], JSONK[s], UPTO[n], ENDS[levels], DOT[x], NORM[x]. String ends of edges (hosts, hrefs)
 become numbers by HASH15.
 """
 
@@ -23,9 +23,7 @@ SPARK = {
     "HREFS": "explode(regexp_extract_all(%s, 'href=\"([^\"]*)\"', 1))",
     "JSONK": "CAST(get_json_object(%s, '$.k') AS BIGINT)",
     "UPTO": "explode(sequence(0, %s))",
-    "DRAWS": "transform(sequence(0, CAST(%s AS INT) - 1), i -> _Q_ % 100)",
-    "BITS_A": "aggregate(sequence(0, size(%s) - 1), 0L, (s, i) -> s + CASE WHEN %s[i] >= 76 THEN shiftleft(1L, i) ELSE 0L END)",
-    "BITS_B": "aggregate(sequence(0, size(%s) - 1), 0L, (s, i) -> s + CASE WHEN %s[i] BETWEEN 57 AND 75 OR %s[i] >= 95 THEN shiftleft(1L, i) ELSE 0L END)",
+    "ENDS": "inline(array(aggregate(transform(sequence(0, CAST(%s AS INT) - 1), i -> _Q_ % 100), named_struct('src', 0L, 'dst', 0L, 'bit', 1L), (s, q) -> named_struct('src', s.src + CASE WHEN q >= 76 THEN s.bit ELSE 0L END, 'dst', s.dst + CASE WHEN q BETWEEN 57 AND 75 OR q >= 95 THEN s.bit ELSE 0L END, 'bit', s.bit * 2))))",
     "DOT": "aggregate(zip_with(a.embedding, b.embedding, (x, y) -> CAST(x AS DOUBLE) * CAST(y AS DOUBLE)), 0D, (s, x) -> s + x) /* %s */",
     "NORM": "sqrt(aggregate(%s, 0D, (s, x) -> s + CAST(x AS DOUBLE) * CAST(x AS DOUBLE)))",
 }
@@ -37,17 +35,15 @@ DUCK = {
     "HREFS": "unnest(regexp_extract_all(%s, 'href=\"([^\"]*)\"', 1))",
     "JSONK": "CAST(json_extract_string(%s, '$.k') AS BIGINT)",
     "UPTO": "unnest(range(0, %s + 1))",
-    "DRAWS": "list_transform(range(0, %s), lambda i: _Q_ % 100)",
-    "BITS_A": "list_sum(list_transform(%s, lambda x, i: CASE WHEN x >= 76 THEN 1::BIGINT << (i - 1)::INT ELSE 0 END))",
-    "BITS_B": "list_sum(list_transform(%s, lambda x, i: CASE WHEN x BETWEEN 57 AND 75 OR x >= 95 THEN 1::BIGINT << (i - 1)::INT ELSE 0 END))",
+    "ENDS": "list_sum(list_transform(_D_, lambda x, i: CASE WHEN x >= 76 THEN 1::BIGINT << (i - 1)::INT ELSE 0 END)) AS src, list_sum(list_transform(_D_, lambda x, i: CASE WHEN x BETWEEN 57 AND 75 OR x >= 95 THEN 1::BIGINT << (i - 1)::INT ELSE 0 END)) AS dst".replace("_D_", "list_transform(range(0, %s), lambda i: _Q_ % 100)"),
     "DOT": "list_inner_product(a.embedding::DOUBLE[], b.embedding::DOUBLE[]) /* %s */",
     "NORM": "sqrt(list_inner_product(%s::DOUBLE[], %s::DOUBLE[]))",
 }
 
 
-#: The draws of an edge e, one for each level.
+#: The ends of an edge e by one draw for each level. In Spark a generator holds them, so that they are computed once.
 for _m in (SPARK, DUCK):
-    _m["DRAWS"] = _m["DRAWS"].replace("_Q_", _m["HASH7"].replace("%s", "CAST(e AS VARCHAR(20)) || ':' || CAST(i AS VARCHAR(3))"))
+    _m["ENDS"] = _m["ENDS"].replace("_Q_", _m["HASH7"].replace("%s", "CAST(e AS VARCHAR(20)) || ':' || CAST(i AS VARCHAR(3))"))
 
 
 def rendered(sql: str, macros: dict[str, str]) -> str:
@@ -109,7 +105,7 @@ def _chain(id_: str, by: str, order: str, table_: str) -> str:
 
 def _bits(edges: str, levels: str) -> str:
     """Ends whose bits a hash of (edge, level) puts in the quadrants of shares 57, 19, 19 and 5."""
-    return f"SELECT CAST(src AS BIGINT) AS src, CAST(dst AS BIGINT) AS dst FROM (SELECT BITS_A[q] AS src, BITS_B[q] AS dst FROM (SELECT DRAWS[n] AS q FROM (SELECT e, CAST({levels} AS INT) AS n FROM ({edges})))) WHERE src <> dst"
+    return f"SELECT CAST(src AS BIGINT) AS src, CAST(dst AS BIGINT) AS dst FROM (SELECT ENDS[n] FROM (SELECT e, CAST({levels} AS INT) AS n FROM ({edges}))) WHERE src <> dst"
 
 
 LOG = "(SELECT CAST(floor(log2(count(*))) AS INT) FROM {orders})"
@@ -144,7 +140,7 @@ WORKLOADS = {
         ),
         Workload("community", "SELECT DISTINCT user_id AS v FROM {events}", _together("user_id", "", "events", "event_type || CAST(CAST(floor(US[ts] / 300000000) AS BIGINT) AS VARCHAR(20))", None)),
         Workload("json", "SELECT DISTINCT 2 * user_id AS v FROM {events} UNION ALL SELECT DISTINCT 2 * JSONK[props] + 1 FROM {events} WHERE value >= 60", _pairs("2 * user_id", "2 * JSONK[props] + 1", "events", "WHERE value >= 60")),
-        Workload("turns", "SELECT conv_id * 1000 + turn AS v FROM {conversations}", _chain("conv_id * 1000 + turn", "conv_id", "turn", "conversations")),
+        Workload("turns", "SELECT conv_id * 1048576 + turn AS v FROM {conversations}", _chain("conv_id * 1048576 + turn", "conv_id", "turn", "conversations")),
         Workload("dedup_exact", DOCS, "SELECT doc_id AS src, first AS dst FROM (SELECT doc_id, min(doc_id) OVER (PARTITION BY md5(text)) AS first FROM {documents}) WHERE first <> doc_id"),
         Workload("citation", DOCS, "SELECT DISTINCT doc_id AS src, first AS dst FROM (SELECT doc_id, min(doc_id) OVER (PARTITION BY md5(line)) AS first FROM (SELECT doc_id, LINES[text] AS line FROM {documents}) WHERE length(line) >= 40) WHERE first <> doc_id"),
         Workload("hosts", f"SELECT 2 * page_id AS v FROM {{pages}} UNION ALL SELECT DISTINCT 2 * HASH15[{HOST}] + 1 FROM {{pages}}", f"SELECT 2 * page_id AS src, 2 * HASH15[{HOST}] + 1 AS dst FROM {{pages}}"),
