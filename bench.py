@@ -39,8 +39,12 @@ def main() -> None:
         .getOrCreate()
     )
     spark.sparkContext.setLogLevel("ERROR")
-    times, comps, rates = {}, {}, {}
+    times, comps, rates, left = {}, {}, {}, []
+    started, most = time.perf_counter(), float(os.environ.get("BENCH_SECONDS", "1200"))
     for i, key in enumerate(os.environ.get("BENCH_QUERIES", " ".join(EIGHTEEN)).split()):
+        if time.perf_counter() - started > most:
+            left.append(key)
+            continue
         raw, v = WORKLOADS[key].graph(spark, sf_dir)
         edges = written(canonicalise(raw), "bench").cache()
         vertices = vertices_of(raw, v).cache()
@@ -55,11 +59,12 @@ def main() -> None:
         times[f"w_{key}"] = round(statistics.median(took), 3)
         comps[f"w_{key}"] = labels.select("component").distinct().count()
         rates[f"w_{key}"] = round((2 * m + n) / times[f"w_{key}"])
+        print(f"{key}: {m} edges, {n} vertices, {times[f'w_{key}']} s", file=sys.stderr, flush=True)
         edges.unpersist()
         vertices.unpersist()
     total = sum(times.values())
     mean = math.exp(sum(map(math.log, times.values())) / len(times))
-    print(json.dumps({"metric": "components_total_seconds", "value": round(total, 3), "unit": "sec", "queries": times, "sf": sf_dir.rsplit("sf", 1)[-1], "geomean_sec": round(mean, 3), "components": comps, "rows_per_sec": rates, "cpus": cpus}))
+    print(json.dumps({"metric": "components_total_seconds", "value": round(total, 3), "unit": "sec", "queries": times, "sf": sf_dir.rsplit("sf", 1)[-1], "geomean_sec": round(mean, 3), "components": comps, "rows_per_sec": rates, "left_out": left, "cpus": cpus}))
     spark.stop()
 
 
