@@ -430,6 +430,43 @@ def stream_sessions(spark, sf_dir):
     return got.select("user_id", F.unix_micros(F.col("session_window.start")).alias("first_us"), "n")
 
 
+def _events(spark, sf_dir, *names: str) -> DataFrame:
+    return table(spark, sf_dir, "events").select(*names, F.col("ts").cast("timestamp").alias("ts"))
+
+
+@query("stream_deduplicated", "SELECT DISTINCT user_id, event_type, epoch_us(ts)::BIGINT AS us FROM events")
+def stream_deduplicated(spark, sf_dir):
+    """Every event comes twice, in other batches, and stays once."""
+    tag, rows = f"stream-{uuid.uuid4().hex}", _events(spark, sf_dir, "user_id", "event_type")
+    got = incremental.deduplicated(incremental.replayed(rows.unionByName(rows), f"{tag}/in"), "user_id", "event_type", "ts")
+    return incremental.to_table(got, tag, "append").select("user_id", "event_type", F.unix_micros("ts").alias("us"))
+
+
+@query("stream_sliding_counts", "SELECT (s * 43200000000)::BIGINT AS start_us, count(*) AS n FROM (SELECT unnest([epoch_us(ts) // 43200000000, epoch_us(ts) // 43200000000 - 1]) AS s FROM events) GROUP BY s")
+def stream_sliding_counts(spark, sf_dir):
+    tag = f"stream-{uuid.uuid4().hex}"
+    got = incremental.to_table(incremental.sliding(incremental.replayed(_events(spark, sf_dir), f"{tag}/in", 1)), tag)
+    return got.select(F.unix_micros("window.start").alias("start_us"), "n")
+
+
+@query("stream_running_state", "SELECT user_id, count(*) AS n, max(epoch_us(ts))::BIGINT AS last_us FROM events GROUP BY user_id")
+def stream_running_state(spark, sf_dir):
+    """The last row of each user's state."""
+    workers(spark)
+    tag = f"stream-{uuid.uuid4().hex}"
+    got = incremental.to_table(incremental.running(incremental.replayed(_events(spark, sf_dir, "user_id"), f"{tag}/in")), tag, "update")
+    return got.groupBy("user_id").agg(F.max("n").alias("n"), F.max("last_us").alias("last_us"))
+
+
+@query("stream_static_join", keyed(graph_sql("community"), "SELECT lab AS component, count(*) AS n FROM events JOIN cc ON v = user_id GROUP BY lab"))
+def stream_static_join(spark, sf_dir):
+    """Events of a stream beside the components of a table."""
+    tag = f"stream-{uuid.uuid4().hex}"
+    known = written(labels(spark, sf_dir, "community"), "known").withColumnRenamed("vertex", "user_id")
+    rows = incremental.replayed(_events(spark, sf_dir, "user_id"), f"{tag}/in").join(known, "user_id")
+    return incremental.to_table(rows.select("component"), tag, "append").groupBy("component").agg(F.count(F.lit(1)).alias("n"))
+
+
 _WINDOWED = """t AS (SELECT CAST(floor(epoch_us(ts) / 86400000000) AS BIGINT) AS w, CAST(floor(epoch_us(ts) / 300000000) AS BIGINT) AS b, event_type, CAST(floor(epoch_us(ts) / 86400000000) AS BIGINT) * 1099511627776 + user_id AS v FROM events),
 vs AS MATERIALIZED (SELECT DISTINCT v FROM t),
 es AS (SELECT DISTINCT v AS x, min(v) OVER (PARTITION BY w, b, event_type) AS y FROM t),

@@ -89,3 +89,28 @@ def windowed_graph(events: DataFrame, width: int = 86_400) -> tuple[DataFrame, D
     rows = rows.withColumn("v", F.when(F.col("user_id").between(0, (1 << 40) - 1), F.col("w") * (1 << 40) + F.col("user_id")).otherwise(F.raise_error(F.lit("user_id out of range"))))
     first = rows.groupBy("w", "b", "event_type").agg(F.min("v").alias("src"))
     return rows.join(first, ["w", "b", "event_type"]).select("src", F.col("v").alias("dst")).distinct(), rows.select("v").distinct()
+
+
+def deduplicated(events: DataFrame, *keys: str, delay: str = "3650 days") -> DataFrame:
+    """Each event once, told apart by keys, within the watermark's delay of column ts."""
+    return events.withWatermark("ts", delay).dropDuplicatesWithinWatermark(list(keys))
+
+
+def sliding(events: DataFrame, width: str = "1 day", step: str = "12 hours") -> DataFrame:
+    """(window, n): events of each sliding window."""
+    return events.withWatermark("ts", "1 day").groupBy(F.window("ts", width, step)).agg(F.count(F.lit(1)).alias("n"))
+
+
+def running(events: DataFrame, key: str = "user_id") -> DataFrame:
+    """(key, n, last_us): state kept for each key, one row for each key of a batch."""
+    import pandas as pd
+
+    def step(k, frames, state):
+        n, last = state.get if state.exists else (0, 0)
+        for f in frames:
+            n, last = n + len(f), max([last, *f["us"].tolist()])
+        state.update((n, last))
+        yield pd.DataFrame({key: [k[0]], "n": [n], "last_us": [last]})
+
+    rows = events.select(key, F.unix_micros("ts").alias("us"))
+    return rows.groupBy(key).applyInPandasWithState(step, f"{key} long, n long, last_us long", "n long, last_us long", "update", "NoTimeout")

@@ -48,6 +48,34 @@ def test_hybrid_goes_on_by_joins_above_its_limit(spark):
     assert as_dict(got.labels) == brute(*GRAPHS["path_up"])
 
 
+def test_edges_are_contracted_before_anything_shuffles(spark):
+    from rootweave.operators.engine import contracted
+    from rootweave.operators.model import oriented
+
+    plan = contracted(oriented(spark.range(100).selectExpr("id AS src", "id + 1 AS dst")))._jdf.queryExecution().executedPlan().toString()
+    assert "MapInArrow" in plan and "Exchange" not in plan
+
+
+@pytest.mark.parametrize(("engine", "options"), [("hybrid", {"bins": (16, 352)}), ("star", {"jump": "full"}), ("forest", {"settle": True}), ("relational", {"jump": "alternate"})])
+def test_options_that_an_engine_lacks_are_refused(spark, engine, options):
+    with pytest.raises(ValueError, match="has no choice of"):
+        connected_components(*frames(spark, "bridge"), engine=engine, **options)
+
+
+def test_the_last_task_of_the_merge_tree_has_a_limit(spark):
+    with pytest.raises(ValueError, match="last task"):
+        connected_components(*frames(spark, "path_up"), engine="forest", local_limit=10)
+
+
+def test_single_points_asking_vertices_to_their_roots(spark):
+    from rootweave.operators import phases
+
+    parent = spark.createDataFrame([(0, 0), (1, 0), (2, 1), (3, 2), (4, 3), (9, 9)], "v long, p long")
+    roots, joins = phases.climb(spark.createDataFrame([(4, 9)], "lo long, hi long"), parent)
+    assert {tuple(r) for r in roots.collect()} == {(4, 0), (9, 9)} and joins == 5
+    assert {tuple(r) for r in phases.pointed(parent, roots).collect()} == {(0, 0), (1, 0), (2, 1), (3, 2), (4, 0), (9, 9)}
+
+
 def test_local_refuses_what_is_too_large(spark):
     with pytest.raises(ValueError, match="too many for one task"):
         connected_components(*frames(spark, "clique"), engine="local", local_limit=10)
@@ -176,6 +204,19 @@ def test_incremental_batches_in_any_split(spark, tmp_path):
     assert as_dict(state.labels()) == brute([], edges)
 
 
+def test_incremental_goes_on_after_a_restart(spark, tmp_path):
+    from rootweave.streaming.incremental import Incremental
+
+    edges = [(1, 2), (4, 5), (2, 4)]
+    frame = lambda part: spark.createDataFrame(part, "src long, dst long")
+    Incremental(spark, f"file://{tmp_path}").add(frame(edges[:2]), 0)
+    for _ in range(2):  # the second time as a batch that runs again
+        Incremental(spark, f"file://{tmp_path}").add(frame(edges[2:]), 1)
+    again = Incremental(spark, f"file://{tmp_path}")
+    assert again.versions() == [0, 1]
+    assert as_dict(again.labels()) == brute([], edges)
+
+
 def test_sources_and_sinks(spark, tmp_path):
     from rootweave.sources import io
 

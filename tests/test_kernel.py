@@ -64,6 +64,26 @@ def test_contract(name):
     assert dict(zip(ids.tolist(), root.tolist(), strict=True)) == {v: want[v] for e in edges for v in e}
 
 
+@settings(max_examples=60, deadline=None)
+@given(st.integers(1, 40), st.sampled_from([1, 10**6]), st.data())
+def test_all_array_variants_agree(n, step, data):
+    """Ids close together and far apart; repeats stay."""
+    edges = data.draw(st.lists(st.tuples(st.integers(0, n - 1), st.integers(0, n - 1)), min_size=1, max_size=60))
+    edges = [(min(e) * step, max(e) * step) for e in edges if e[0] != e[1]]
+    want = brute([], edges)
+    lo, hi = (np.array([e[i] for e in edges], np.int64) for i in (0, 1))
+    for start, jump, final in itertools.product(STARTS, ("full", "single", "none", "skip"), FINALS):
+        ids, root = contract(lo, hi, start, jump, final)
+        assert dict(zip(ids.tolist(), root.tolist(), strict=True)) == want
+
+
+def test_long_paths_take_few_rounds():
+    n = 200_000
+    for lo in (np.arange(n), np.arange(n)[::-1]):
+        ids, root = contract(lo, lo + 1)
+        assert len(ids) == n + 1 and not root.any()
+
+
 def test_unknown_variants_are_refused():
     with pytest.raises(ValueError, match="no such variant"):
         Scalar(jump="sideways")
