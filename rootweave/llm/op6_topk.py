@@ -59,14 +59,21 @@ def packed(rows: int, group: int):
                 part = batch.slice(i, rows)
                 x = matrix(part.column(1))
                 ids = part.column(0).to_numpy()
-                yield pa.RecordBatch.from_arrays([pa.array([int(ids[0]) // rows % group]), pa.array([pack(ids, np.array(x.shape), x)], pa.binary())], ["bucket", "part"])
+                yield pa.RecordBatch.from_arrays([pa.array([int(ids[0]) // rows % group]), pa.array([pack(ids, np.array(x.shape), narrow(x))], pa.binary())], ["bucket", "part"])
 
     return run
 
 
+def narrow(x: np.ndarray) -> np.ndarray:
+    """x in the narrowest integers that hold it."""
+    low, high = int(x.min(initial=0)), int(x.max(initial=0))
+    return x.astype(next(k for k in (np.int8, np.int16, np.int32, np.int64) if np.iinfo(k).min <= low and high <= np.iinfo(k).max))
+
+
 def opened(blob: bytes) -> tuple[np.ndarray, np.ndarray]:
     ids, shape, x = unpack(blob)
-    return np.frombuffer(ids, np.int64), np.frombuffer(x, np.int64).reshape(np.frombuffer(shape, np.int64))
+    shape = np.frombuffer(shape, np.int64)
+    return np.frombuffer(ids, np.int64), np.frombuffer(x, f"i{len(x) // max(1, int(shape.prod()))}" if len(x) else np.int8).reshape(shape)
 
 
 def width(x: np.ndarray, d: int) -> np.ndarray:
@@ -77,43 +84,65 @@ def best(ids: np.ndarray, scores: np.ndarray, k: int) -> np.ndarray:
     return np.lexsort((ids, -scores))[:k]
 
 
+class Blocks:
+    """Vectors in order of id, in blocks with the largest and smallest component of each dimension."""
+
+    def __init__(self, ids: np.ndarray, data: np.ndarray):
+        order = np.argsort(ids, kind="stable")
+        self.ids, self.data = ids[order], data[order]
+        self.cuts = np.arange(0, len(ids), BLOCK)
+        self.top, self.low = np.maximum.reduceat(self.data, self.cuts), np.minimum.reduceat(self.data, self.cuts)
+        self.largest = max(abs(int(self.top.max(initial=0))), abs(int(self.low.min(initial=0))))
+        self.visited = 0
+        self.held: dict = {}
+
+    def of(self, kind: type, d: int) -> list[np.ndarray]:
+        """The vectors and bounds as numbers of a kind, `d` wide; made once."""
+        if (kind, d) not in self.held:
+            self.held = {(kind, d): [width(m, d).astype(kind) for m in (self.data, self.top, self.low)]}
+        return self.held[kind, d]
+
+    def best(self, q_ids: np.ndarray, q: np.ndarray, k: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+        """The ids and scores of each query's k best: block after block by bound, until the bound falls below the k-th score."""
+        d = max(self.data.shape[1], q.shape[1])
+        q = width(q, d)
+        most = max(abs(int(q.max(initial=0))), abs(int(q.min(initial=0))))
+        kind = np.float64 if most * self.largest * d < 2**53 else np.int64
+        x, hi, lo = self.of(kind, d)
+        q = q.astype(kind)
+        bound = np.maximum(q, 0) @ hi.T + np.minimum(q, 0) @ lo.T
+        visit = np.argsort(-bound, axis=1, kind="stable")
+        for i in range(len(q)):
+            kth, got_ids, got, at = None, np.zeros(0, np.int64), np.zeros(0, kind), 0
+            turn = visit[i]
+            while at < len(turn) and (kth is None or bound[i, turn[at]] >= kth):
+                blocks = [b for b in turn[at : at + 4] if kth is None or bound[i, b] >= kth]
+                self.visited += len(blocks)
+                at += 4
+                take = np.concatenate([np.arange(self.cuts[b], min(self.cuts[b] + BLOCK, len(self.ids))) for b in blocks])
+                take = take[self.ids[take] != q_ids[i]]
+                got_ids, got = np.concatenate([got_ids, self.ids[take]]), np.concatenate([got, x[take] @ q[i]])
+                if len(got) > k:
+                    keep = best(got_ids, got, k)
+                    got_ids, got = got_ids[keep], got[keep]
+                if len(got) == k:
+                    kth = got.min()
+            yield got_ids, got.astype(np.int64)
+
+
 def search(k: int):
     """For cogrouped applyInArrow: chunks of queries and blocks of vectors in, each query's k best of these blocks out."""
 
     def run(asked: pa.Table, held: pa.Table) -> pa.Table:
         out: list[list[np.ndarray]] = [[np.zeros(0, np.int64)] for _ in range(3)]
-        blocks = [opened(p.as_py()) for p in held.column("part")]
-        if blocks:
-            d = max(x.shape[1] for _, x in blocks)
-            ids = np.concatenate([i for i, _ in blocks])
-            data = np.concatenate([width(x, d) for _, x in blocks])
-            order = np.argsort(ids, kind="stable")
-            ids, data = ids[order], data[order]
-            cuts = np.arange(0, len(ids), BLOCK)
-            top, low = np.maximum.reduceat(data, cuts), np.minimum.reduceat(data, cuts)
-        for chunk in asked.column("part") if blocks else []:
+        parts = [opened(p.as_py()) for p in held.column("part")]
+        if parts:
+            d = max(x.shape[1] for _, x in parts)
+            blocks = Blocks(np.concatenate([i for i, _ in parts]), np.concatenate([width(x, d) for _, x in parts]))
+        for chunk in asked.column("part") if parts else []:
             q_ids, q = opened(chunk.as_py())
-            q, x, hi, lo = (width(m, max(d, q.shape[1])) for m in (q, data, top, low))
-            largest = float(np.abs(q).max(initial=0)) * float(max(np.abs(hi).max(initial=0), np.abs(lo).max(initial=0))) * q.shape[1]
-            kind = np.float64 if largest < 2**53 else np.int64
-            q, x, hi, lo = (m.astype(kind) for m in (q, x, hi, lo))
-            bound = np.maximum(q, 0) @ hi.T + np.minimum(q, 0) @ lo.T
-            visit = np.argsort(-bound, axis=1, kind="stable")
-            for i in range(len(q)):
-                kth, got_ids, got = None, np.zeros(0, np.int64), np.zeros(0, kind)
-                turn = visit[i]
-                at = 0
-                while at < len(turn) and (kth is None or bound[i, turn[at]] >= kth):
-                    take = np.concatenate([np.arange(cuts[b], min(cuts[b] + BLOCK, len(ids))) for b in turn[at : at + 4] if kth is None or bound[i, b] >= kth])
-                    at += 4
-                    take = take[ids[take] != q_ids[i]]
-                    got_ids, got = np.concatenate([got_ids, ids[take]]), np.concatenate([got, x[take] @ q[i]])
-                    if len(got) > k:
-                        keep = best(got_ids, got, k)
-                        got_ids, got = got_ids[keep], got[keep]
-                    if len(got) == k:
-                        kth = got.min()
-                for to, v in zip(out, (np.full(len(got), q_ids[i]), got_ids, got.astype(np.int64)), strict=True):
+            for query, (ids, scores) in zip(q_ids.tolist(), blocks.best(q_ids, q, k), strict=True):
+                for to, v in zip(out, (np.full(len(ids), query), ids, scores), strict=True):
                     to.append(v)
         return pa.table({n: np.concatenate(x) for n, x in zip(("query_id", "vec_id", "score"), out, strict=True)})
 

@@ -6,6 +6,11 @@ of that minimiser, so equal windows always meet. In a bucket, sorting brings equ
 windows together; hashes order them and the words themselves decide. The earliest
 start of a window stays and marks all later ones, whose words are removed.
 
+Hot minimisers (of a phrase that very many texts have) are looked for in a sample of
+at most about `SAMPLE` bytes; their windows go by a second minimiser too, the smallest
+hash in another order, which again is a function of the window alone. The sample only
+decides where windows meet, never what is found.
+
 Hot passages: each chunk of documents settles its own repeats first and sends each
 distinct window once, so a bucket gets a passage once per chunk, not per copy.
 
@@ -24,12 +29,16 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from ..sources.tables import table, workers
-from .textblocks import Words, buckets, flat, mixed, pack, pieces, sliding_min, unpack, windows, words
+from ..sources.tables import plan_bytes, table, workers, written
+from .textblocks import Words, buckets, few, flat, mixed, pack, pieces, sliding_min, trim, unpack, windows, words
 
 WIDTH, MER = 20, 5
 CHUNK = 8 << 20
+#: Bytes of text searched for hot minimisers, and strings of one minimiser in it from which on it is hot.
+SAMPLE, HOT = 64 << 20, 64
+MOST_PARTITIONS = 1 << 16
 NONE = -(1 << 63)
+OTHER = np.uint64(0xA0761D6478BD642F)
 
 
 def later(w: Words, hashes: np.ndarray, at: np.ndarray, key: np.ndarray, pos: np.ndarray, width: int) -> np.ndarray:
@@ -66,7 +75,41 @@ def runs(at: np.ndarray, *same: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return begin, np.diff(np.append(begin, len(at)))
 
 
-def split(count: int, width: int, mer: int):
+def minimisers(h: np.ndarray, width: int, mer: int, hot: np.ndarray) -> np.ndarray:
+    """What each window of a run of word hashes is dealt by: its minimiser, and a second one if that is hot."""
+    each = windows(h, mer)
+    least = sliding_min(each, width - mer + 1)
+    if len(hot) and (warm := np.isin(least, hot)).any():
+        least = np.where(warm, mixed(least ^ mixed(sliding_min(mixed(each ^ OTHER), width - mer + 1))), least)
+    return least
+
+
+def tally(width: int, mer: int):
+    """For mapInArrow: (text) in, how many strings each minimiser would get out."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in pieces(batches, "text", CHUNK):
+            w = words(*flat(batch.column(0)))
+            if len(w.codes) < width:
+                continue
+            least = minimisers(w.hashes(), width, mer, np.zeros(0, np.uint64))
+            names, n = np.unique(least[np.diff(least, prepend=~least[0]) != 0], return_counts=True)
+            yield pa.RecordBatch.from_arrays([pa.array(names.view(np.int64)), pa.array(n)], ["least", "n"])
+
+    return run
+
+
+def hot_minimisers(texts: DataFrame, count: int, width: int, mer: int) -> np.ndarray:
+    """Minimisers with more strings of the sample than a bucket of so many should have; at most one for each HOT strings."""
+    share = min(1.0, SAMPLE / max(1, plan_bytes(texts)))
+    some = texts.filter(F.pmod(F.xxhash64("text", F.lit(17)), F.lit(1 << 30)) < int(share * (1 << 30))) if share < 1 else texts
+    found = written(some.select("text").mapInArrow(tally(width, mer), "least long, n long").groupBy("least").agg(F.sum("n").alias("n")), "minimisers")
+    total = found.agg(F.sum("n")).first()[0] or 0
+    rows = found.filter(F.col("n") >= max(HOT, total // count)).select("least").collect()
+    return np.sort(np.array([r[0] for r in rows], np.int64)).view(np.uint64)
+
+
+def split(count: int, width: int, mer: int, hot: np.ndarray):
     """For mapInArrow: (key, row, text) in, one packed string for each bucket of a chunk out."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -81,7 +124,7 @@ def split(count: int, width: int, mer: int):
             if n <= 0 or size.max() < width:
                 continue
             h = w.hashes()
-            window, least = windows(h, width), sliding_min(windows(h, mer), width - mer + 1)
+            window, least = windows(h, width), minimisers(h, width, mer, hot)
             at = np.flatnonzero(pos[:n] + width <= size[doc[:n]])
             known = later(w, window, at, key[doc[at]], pos[at], width)
             gone, sent = at[known], at[~known]
@@ -106,6 +149,7 @@ def split(count: int, width: int, mer: int):
             blobs.append(b"")
             done.append(local)
             yield pa.RecordBatch.from_arrays([pa.array(out, pa.int64()), pa.array(blobs, pa.binary()), pa.array(done, pa.binary())], ["bucket", "packed", "done"])
+        trim()
 
     return run
 
@@ -144,6 +188,7 @@ def meet(width: int):
             b, count = runs(at, own)
             for to, x in zip(spans, (key[own[b]], row[own[b]], pos[b], count), strict=True):
                 to.append(x)
+        trim()
         return pa.table({name: np.concatenate(x) if x else np.zeros(0, np.int64) for name, x in zip(("key", "row", "pos", "n"), spans, strict=True)})
 
     return run
@@ -177,10 +222,15 @@ def dedup(docs: DataFrame, *, width: int = WIDTH, mer: int = MER, key: str = "do
     """Each document with the words kept of it, once every repeated window of `width` words is removed."""
     workers(docs.sparkSession)
     rows = docs.select(F.coalesce(F.col(key).cast("long"), F.lit(NONE)).alias("key"), F.xxhash64(F.col(key), F.col(text)).alias("row"), F.col(text).alias("text"), F.col(key).alias("id"))
-    sent = rows.select("key", "row", "text").mapInArrow(split(buckets(docs, 4 << 20), width, mer), "bucket long, packed binary, done binary")
-    spans = sent.groupBy("bucket").applyInArrow(meet(width), SPANS)
+    count = buckets(docs, 4 << 20)
+    hot = hot_minimisers(rows.select("text"), count, width, mer)
+    sent = rows.select("key", "row", "text").mapInArrow(split(count, width, mer, hot), "bucket long, packed binary, done binary")
+    spans = written(sent.repartition(min(count, MOST_PARTITIONS), "bucket").groupBy("bucket").applyInArrow(meet(width), SPANS), "spans")
     marked = spans.groupBy("key", "row").agg(F.collect_list(F.struct("pos", "n")).alias("spans"))
-    out = rows.join(marked, ["key", "row"], "left").select("id", "text", "spans").mapInArrow(cut(width, with_text), f"id {rows.schema['id'].dataType.simpleString()}, n_words long, n_removed long, kept_sha256 string, kept string")
+    named = few(spans.select("key", "row").distinct())
+    whole = rows.join(named, ["key", "row"], "left_anti").select("id", "text", F.lit(None).cast("array<struct<pos: bigint, n: bigint>>").alias("spans"))
+    torn = rows.join(named, ["key", "row"], "left_semi").join(marked, ["key", "row"]).select("id", "text", "spans")
+    out = whole.unionByName(torn).mapInArrow(cut(width, with_text), f"id {rows.schema['id'].dataType.simpleString()}, n_words long, n_removed long, kept_sha256 string, kept string")
     return out.select(F.col("id").alias(key), "n_words", "n_removed", "kept_sha256", *([F.col("kept").alias(text)] if with_text else []))
 
 

@@ -253,6 +253,20 @@ def test_op9_families_then_languages(spark, sf):
 # ---- 6, 7, 10: brute force ----
 
 
+def test_op6_skips_blocks_that_cannot_hold_a_best(monkeypatch):
+    monkeypatch.setattr(op6, "BLOCK", 8)
+    rng = np.random.default_rng(2)
+    data = rng.integers(-5, 6, (400, 6)) + np.repeat(rng.integers(-100, 101, (50, 6)), 8, axis=0)
+    blocks = op6.Blocks(np.arange(400), op6.narrow(data))
+    for q in (0, 13, 399):
+        scores = data @ data[q]
+        want = sorted(((-int(s), i) for i, s in enumerate(scores) if i != q))[:5]
+        ids, got = next(blocks.best(np.array([q]), data[q : q + 1], 5))
+        assert sorted((-int(s), int(i)) for i, s in zip(ids, got, strict=True)) == want
+    assert blocks.visited < 3 * 50 / 3  # a third of all at most
+    assert op6.narrow(np.array([[-128, 127]])).dtype == np.int8 and op6.narrow(np.array([[1 << 40]])).dtype == np.int64
+
+
 def test_op6_against_brute_force(spark):
     rng = np.random.default_rng(2)
     rows = [(i, rng.normal(size=8).round(2).tolist(), i) for i in range(300)]
@@ -290,7 +304,11 @@ def brute_windows(rows, width):
 
 
 @pytest.mark.parametrize("width", [20, 6])
-def test_op7_against_brute_force(spark, width):
+def test_op7_against_brute_force(spark, monkeypatch, width):
+    if width == 6:  # every minimiser is hot
+        monkeypatch.setattr(op7, "HOT", 0)
+        monkeypatch.setattr(op7, "buckets", lambda *a: 5000)
+        monkeypatch.setattr(op7, "MOST_PARTITIONS", 4)
     rng = random.Random(6)
     passage = [f"p{i}" for i in range(30)]
     rows = list(ODD)
