@@ -35,7 +35,7 @@ from .textblocks import Words, buckets, few, flat, mixed, pack, pieces, sliding_
 WIDTH, MER = 20, 5
 CHUNK = 8 << 20
 #: Bytes of text searched for hot minimisers, and strings of one minimiser in it from which on it is hot.
-SAMPLE, HOT = 64 << 20, 64
+SAMPLE, HOT = 16 << 20, 32
 MOST_PARTITIONS = 1 << 16
 NONE = -(1 << 63)
 OTHER = np.uint64(0xA0761D6478BD642F)
