@@ -15,7 +15,7 @@ from pyspark.sql import DataFrame, SparkSession, Window, functions as F
 
 from . import baselines
 from .operators import kernel, phases
-from .operators.engine import connected_components, counters
+from .operators.engine import connected_components, counters, local
 from .operators.model import canonicalise, vertices_of
 from .sources.tables import workers, written
 from .sources.workloads import WORKLOADS
@@ -48,6 +48,35 @@ def compared(spark: SparkSession, sf_dir: str, chosen: str, variants: dict[str,
     return spark.createDataFrame(rows, SCHEMA)
 
 
+#: The chosen variant, and those that differ from it in one choice.
+CHOSEN = "first_smaller:skip:single"
+ABLATIONS = {
+    "start": [(s, "skip", "single") for s in kernel.STARTS],
+    "jump": [("first_smaller", j, "single") for j in ("skip", "single", "full", "none")],
+    "final": [("first_smaller", "skip", f) for f in kernel.FINALS],
+}
+
+
+def kernel_ablation(spark: SparkSession, sf_dir: str, workloads=SMALL, runs: int = 3) -> DataFrame:
+    """(workload, variant, name, value, relative): counters and seconds of the edge-by-edge kernel, timed inside its task.
+
+    Names: seconds, s_start, s_compute, s_flatten, reads, writes, reads_per_write,
+    path_mean, path_max, links, retries. relative is the value over that of the chosen variant.
+    """
+    kinds = sorted({k for own in ABLATIONS.values() for k in own})
+    out = None
+    for key in workloads:
+        e, _ = prepared(spark, sf_dir, key)
+        order = ["hi", "pos", "lo"] if "pos" in e.columns else ["hi", "lo"]
+        one = e.coalesce(1).sortWithinPartitions(*order).select("lo", "hi")
+        row = written(one.mapInArrow(kernel.profiled(kinds, runs), "variant string, name string, value double"), "ablation").withColumn("workload", F.lit(key))
+        out = row if out is None else out.unionByName(row)
+    split = out.filter("name in ('reads', 'writes')").groupBy("workload", "variant").pivot("name", ["reads", "writes"]).agg(F.first("value"))
+    out = out.unionByName(split.select("variant", F.lit("reads_per_write").alias("name"), (F.col("reads") / F.greatest("writes", F.lit(1.0))).alias("value"), "workload"))
+    base = out.filter(F.col("variant") == CHOSEN).select("workload", "name", F.col("value").alias("chosen"))
+    return out.join(base, ["workload", "name"]).select("workload", "variant", "name", "value", F.when(F.col("chosen") != 0, F.col("value") / F.col("chosen")).alias("relative"))
+
+
 def _cc(**options):
     return lambda e, v: connected_components(e, v, src="lo", dst="hi", pos="pos" if "pos" in e.columns else None, **options).labels
 
@@ -69,7 +98,7 @@ GROUPS = {"distributed": ("T3", "T4", "T5", "G2", "G3", "G4", "G5", "X1", "X2"),
 
 def compare(spark, sf_dir, group="distributed", **kw):
     """The default engine (serial: the one-task engine) against a group of baselines."""
-    own = _cc(engine="local") if group == "serial" else _cc()
+    own = (lambda e, v: local(e, v, "first_smaller", "skip", "single", 5_000_000).labels) if group == "serial" else _cc()
     return compared(spark, sf_dir, "own", {"own": own} | {c: baselines.ALL[c] for c in GROUPS[group]}, **kw)
 
 
@@ -133,7 +162,78 @@ def phase_shares(spark: SparkSession, sf_dir: str, workloads=SMALL) -> DataFrame
     return spark.createDataFrame(rows, "workload string, phase string, seconds double, share double")
 
 
-def summary(results: DataFrame) -> DataFrame:
-    """Geometric mean, least and greatest ratio, and first places of each variant."""
+def summary(results: DataFrame, tie: float = 0.02) -> DataFrame:
+    """Of each variant: geometric mean, least and greatest ratio, first places, and wins, ties and losses against the chosen one."""
     first = Window.partitionBy("workload").orderBy("seconds", "variant")
-    return results.withColumn("place", F.row_number().over(first)).groupBy("variant").agg(F.round(F.exp(F.avg(F.log("relative"))), 3).alias("geomean"), F.round(F.min("relative"), 3).alias("best"), F.round(F.max("relative"), 3).alias("worst"), F.count_if(F.col("place") == 1).alias("first_places"))
+    near_ = F.abs(F.col("relative") - 1) <= tie
+    return results.filter("relative > 0").withColumn("place", F.row_number().over(first)).groupBy("variant").agg(
+        F.round(F.exp(F.avg(F.log("relative"))), 3).alias("geomean"),
+        F.round(F.min("relative"), 3).alias("best"),
+        F.round(F.max("relative"), 3).alias("worst"),
+        F.count_if(F.col("place") == 1).alias("first_places"),
+        F.count_if(~near_ & (F.col("relative") < 1)).alias("wins"),
+        F.count_if(near_).alias("ties"),
+        F.count_if(~near_ & (F.col("relative") > 1)).alias("losses"),
+    )
+
+
+EIGHTEEN = tuple("lattice triangulation copurchase_full copurchase order_part longpath chain web rmat kron random community citation supply cust_order islands sparse_bipartite cosupply".split())
+
+
+def _table(title: str, rows: list, columns: list[str]) -> str:
+    show = lambda x: f"{x:.4g}" if isinstance(x, float) else str(x)
+    return "\n".join([f"\n## {title}\n", "| " + " | ".join(columns) + " |", "|-" * len(columns) + "|", *("| " + " | ".join(show(r[c]) for c in columns) + " |" for r in rows)]) + "\n"
+
+
+def report(spark: SparkSession, sf_dir: str, out: str) -> None:
+    """Run the experiments and append their rows to a file, table by table."""
+
+    def put(title, df, *columns):
+        rows = df.collect()
+        with open(out, "a") as f:
+            f.write(_table(title, rows, list(columns) or df.columns))
+
+    all_ = written(kernel_ablation(spark, sf_dir, EIGHTEEN), "ablation")
+    seconds = all_.filter("name = 'seconds'").select("workload", "variant", F.col("value").alias("seconds"), "relative")
+    for what, kinds in ABLATIONS.items():
+        own = [":".join(k) for k in kinds]
+        put(f"{what}: seconds relative to the chosen variant, eighteen graphs", summary(seconds.filter(F.col("variant").isin(own))).orderBy("geomean"))
+        wide = seconds.filter(F.col("variant").isin(own)).groupBy("workload").pivot("variant", own).agg(F.round(F.first("relative"), 2)).orderBy("workload")
+        put(f"{what}: by graph", wide)
+    jumps = [":".join(k) for k in ABLATIONS["jump"]]
+    mean = F.round(F.exp(F.avg(F.log(F.when(F.col("relative") > 0, F.col("relative"))))), 3)
+    counts = all_.filter(F.col("variant").isin(jumps) & F.col("name").isin("reads", "writes", "reads_per_write", "path_mean", "path_max"))
+    put("parent reads and writes: geometric means relative to skip, and reads per write", counts.filter("name in ('reads', 'writes')").groupBy("variant").pivot("name", ["reads", "writes"]).agg(mean).join(counts.filter("name = 'reads_per_write'").groupBy("variant").agg(F.round(F.avg("value"), 3).alias("reads_per_write")), "variant").orderBy("variant"))
+    paths = counts.filter("name in ('path_mean', 'path_max')").groupBy("workload", "variant").pivot("name", ["path_mean", "path_max"]).agg(F.round(F.first("value"), 3))
+    put("path lengths", paths.filter(F.col("variant").isin(CHOSEN, "first_smaller:none:single")).orderBy("variant", "workload"))
+    shares = all_.filter((F.col("variant") == CHOSEN) & F.col("name").startswith("s_")).groupBy("workload").pivot("name", ["s_start", "s_compute", "s_flatten"]).agg(F.first("value"))
+    total = F.col("s_start") + F.col("s_compute") + F.col("s_flatten")
+    put("shares of the phases", shares.select("workload", *[F.round(F.col(f"s_{p}") / total, 3).alias(p) for p in ("start", "compute", "flatten")]).orderBy("workload"))
+    some = ("copurchase", "supply")
+    for title, rows in (
+        ("one task: own against serial methods", lambda: compare(spark, sf_dir, "serial", workloads=("copurchase", "supply", "lattice", "order_part"), runs=2)),
+        ("engines", lambda: across_engines(spark, sf_dir, workloads=("copurchase", "lattice", "order_part"), runs=2)),
+        ("own against methods named parallel", lambda: compare(spark, sf_dir, "parallel", workloads=some, runs=1)),
+        ("own against methods named distributed", lambda: compare(spark, sf_dir, "distributed", workloads=some, runs=1)),
+        ("degree bins", lambda: bin_sweep(spark, sf_dir, workloads=("supply",), runs=1)),
+        ("order of ids, relational engine", lambda: order_sensitivity(spark, sf_dir, runs=1)),
+        ("tasks", lambda: scaling(spark, sf_dir, workloads=("order_part", "copurchase_full"), runs=2)),
+    ):
+        got = written(rows(), "report")
+        put(title, summary(got).orderBy("geomean"))
+        put(f"{title}: by graph", got.groupBy("workload").pivot("variant").agg(F.round(F.first("seconds"), 2)).orderBy("workload"))
+
+
+def main() -> None:
+    """python -m rootweave.experiments TABLES OUT [CORES]"""
+    import sys
+
+    sf_dir, out, cores = [*sys.argv[1:], "8"][:3]
+    spark = SparkSession.builder.master(f"local[{cores}]").config("spark.sql.shuffle.partitions", "8").config("spark.ui.enabled", "false").config("spark.ui.showConsoleProgress", "false").config("spark.driver.memory", "6g").getOrCreate()
+    spark.sparkContext.setLogLevel("ERROR")
+    report(spark, sf_dir, out)
+    spark.stop()
+
+
+if __name__ == "__main__":
+    main()

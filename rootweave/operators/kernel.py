@@ -8,6 +8,7 @@ their input, so a task that runs again gives the same rows.
 
 from __future__ import annotations
 
+import time
 from collections.abc import Iterator
 
 import numpy as np
@@ -123,6 +124,7 @@ class Scalar:
 
     def add(self, n: int, lo: list[int], hi: list[int]) -> None:
         """All edges of a graph on 0..n-1, in list order."""
+        self.marks = [time.perf_counter()]
         self.p = p = list(range(n))
         if self.start != "own_id":
             for a, b in zip(lo, hi, strict=True):
@@ -131,6 +133,7 @@ class Scalar:
                     self.links += p[b] == b
                     p[b] = a
                     self.writes += 1
+        self.marks.append(time.perf_counter())
         carried, root = -1, -1
         for a, b in zip(lo, hi, strict=True):
             if b != carried:
@@ -147,6 +150,7 @@ class Scalar:
                 else:
                     self.lost += 1
                     other, root = (p[high], root) if high == other else (other, p[high])
+        self.marks.append(time.perf_counter())
 
     def flatten(self) -> list[int]:
         p = self.p
@@ -161,8 +165,13 @@ class Scalar:
             else:
                 while p[p[v]] != p[v]:
                     self.find(v, "skip")
+        self.marks.append(time.perf_counter())
         return p
 
+    def seconds(self) -> dict[str, float]:
+        """What start, compute and flatten took."""
+        return dict(zip(("start", "compute", "flatten"), (b - a for a, b in zip(self.marks, self.marks[1:], strict=False)), strict=True))
+
     def counters(self) -> dict[str, float]:
         return {"reads": self.reads, "writes": self.writes, "finds": self.finds, "path_mean": self.steps / max(1, self.finds), "path_max": self.longest, "links": self.links, "retries": self.lost}
 
@@ -216,3 +225,25 @@ def scalar(start: str, jump: str, final: str, counters: bool = False):
             yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(ids[np.array(p, np.int64)] if len(ids) else ids)], ["v", "p"])
 
     return run
+
+
+def profiled(kinds: list[tuple[str, str, str]], runs: int):
+    """For mapInArrow on one task: ordered edges in; for each (start, jump, final) its counters and median seconds out."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        lo, hi = columns(batches, "lo", "hi")
+        ids, at = np.unique(np.concatenate([lo, hi]), return_inverse=True)
+        a, b = at[: len(lo)].tolist(), at[len(lo) :].tolist()
+        for kind in kinds:
+            took = []
+            for _ in range(runs):
+                k = Scalar(*kind)
+                k.add(len(ids), a, b)
+                k.flatten()
+                took.append(k.seconds())
+            got = k.counters() | {f"s_{n}": float(np.median([t[n] for t in took])) for n in took[0]}
+            got["seconds"] = float(np.median([sum(t.values()) for t in took]))
+            same = pa.array([":".join(kind)] * len(got))
+            yield pa.RecordBatch.from_arrays([same, pa.array(list(got)), pa.array([float(x) for x in got.values()])], ["variant", "name", "value"])
+
+    return run
