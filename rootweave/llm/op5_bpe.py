@@ -44,7 +44,7 @@ CUT = regex.compile(r" (?=\S)")
 SPACES = regex.compile(r" \s| $")
 #: Characters of a text that are encoded at a time, and bytes of a long pre-token.
 BLOCK, STEP = 1 << 16, 4096
-#: Entries of the caches of a Python worker: of pre-tokens (half as many of stretches), and of neighbours.
+#: Entries of the caches of a Python worker: of words, and of neighbours.
 CACHE, PAIRS = 80_000, 400_000
 
 
@@ -113,9 +113,9 @@ class Merges:
             own.update(k for k in (1, 2) if k < len(b) and b[-k:] in whole)
         #: The same for the bytes they end with.
         self.tails = {b: tuple(sorted(own, reverse=True)) for b, own in tails.items()}
-        self.cache: dict[str, tuple[int, ...]] = {}  # of pre-tokens
+        self.cache: dict[str, tuple[int, ...]] = {}
         self.older: dict[str, tuple[int, ...]] = {}  # those of the last filling
-        self.small: dict[str, tuple[int, ...]] = {}  # of stretches of more pre-tokens
+        self.small: dict[str, list[int]] = {}
         self.special_cut = regex.compile("(" + "|".join(map(regex.escape, sorted(self.special, key=len, reverse=True))) + ")") if self.special else None
 
     def _halves(self, b: bytes) -> list[int]:
@@ -152,29 +152,9 @@ class Merges:
 
     def settle(self, b: bytes) -> list[int]:
         """The one path of compatible tokens through bytes that fit in the window."""
-        whole, fits, sizes = self.whole.get, self.fits, self.sizes.get
-        if (t := whole(b)) is not None:
+        t = self.whole.get(b)
+        if t is not None:
             return [t]
-        out: list[int] = []
-        n, at, last = len(b), 0, -1
-        while at < n:  # the longest token that fits, as long as there is one
-            head = b[at : at + 3]
-            for size in sizes(head) or self._sizes(head):
-                end = at + size
-                if end <= n and (t := whole(b[at:end])) is not None:
-                    if last < 0:
-                        break
-                    ok = fits.get(last << 32 | t)
-                    if ok or (ok is None and self.compatible(last, t)):
-                        break
-            else:
-                return self.search(b)
-            out.append(t)
-            at, last = end, t
-        return out
-
-    def search(self, b: bytes) -> list[int]:
-        """The same by going back from dead ends."""
         n, whole, fits, sizes = len(b), self.whole, self.fits, self.sizes
         out: list[int] = []
         at, last, under = 0, None, n + 1  # under: at this position try shorter tokens only
@@ -246,34 +226,31 @@ class Merges:
             heads.add(max(done, far - len(self.bytes[last[far]])))
         return self._back(last, heads.pop(), done)
 
-    def piece(self, w: str) -> tuple[int, ...]:
-        """Tokens of a pre-token."""
-        ids = self.cache.get(w)
-        if ids is not None:
-            return ids
-        ids = self.older.pop(w, None)
-        if ids is None:
-            b = w.encode()
-            ids = tuple(self.settle(b) if len(b) <= self.lookahead else self.stream(b[i : i + STEP] for i in range(0, len(b), STEP)))
-        if len(w) <= 64:
-            if len(self.cache) >= CACHE:
-                self.older = dict(self.cache)
-                self.cache.clear()
-            self.cache[w] = ids
-        return ids
-
     def word(self, s: str) -> tuple[int, ...]:
         """Tokens of a stretch that begins where a pre-token begins and ends where one ends."""
-        known = self.small.get(s)
+        known = self.cache.get(s) or self.older.pop(s, None)
         if known is None:
-            pieces = PRETOKEN.findall(s)
-            if len(pieces) == 1:
-                return self.piece(s)
-            known = tuple(chain.from_iterable(map(self.piece, pieces)))
-            if len(s) <= 64:
-                if len(self.small) >= CACHE // 2:
-                    self.small.clear()
-                self.small[s] = known
+            out: list[int] = []
+            words = PRETOKEN.findall(s)
+            for w in words:
+                ids = self.small.get(w)
+                if ids is None:
+                    b = w.encode()
+                    if len(b) <= self.lookahead:
+                        ids = self.settle(b)
+                        if len(words) > 1:  # else the stretch itself is kept
+                            if len(self.small) >= CACHE:
+                                self.small.clear()
+                            self.small[w] = ids
+                    else:
+                        ids = self.stream(b[i : i + STEP] for i in range(0, len(b), STEP))
+                out += ids
+            known = tuple(out)
+        if len(s) <= 64:
+            if len(self.cache) >= CACHE:
+                self.older = dict(self.cache)
+                self.cache.clear()
+            self.cache[s] = known
         return known
 
     def encode(self, text: str, special: bool = True) -> list[int]:
@@ -301,7 +278,7 @@ class Merges:
         out: list[int] = []
         for w in PRETOKEN.finditer(text, at, end) if end == len(text) else PRETOKEN.finditer(text[at:end]):
             if w.end() - w.start() <= self.lookahead:
-                out += self.piece(w[0])
+                out += self.word(w[0])
             else:
                 own = w.string
                 for t in self.stream(own[i : min(i + STEP, w.end())].encode() for i in range(w.start(), w.end(), STEP)):
