@@ -23,7 +23,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window, functions as F
 
 from ..sources.tables import table, workers, written
-from .op5_bpe import merges, vocabulary_path
+from .op5_bpe import ROOMY, merges, vocabulary_path
 
 #: Tokens in a block, and blocks in a group.
 BLOCK, GROUP = 1 << 16, 1024
@@ -34,7 +34,7 @@ def token_files(docs: DataFrame, vocabulary: str | None = None, *, key: str = "d
     path = vocabulary or vocabulary_path()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        m = merges(path)
+        m = merges(path, ROOMY)
         end = next(iter(m.special.values()))
         kind = np.uint16 if len(m.bytes) <= 1 << 16 else np.uint32
         file, n, held, size, seen = TaskContext.get().partitionId(), 0, [], 0, 0

@@ -44,8 +44,8 @@ CUT = regex.compile(r" (?=\S)")
 SPACES = regex.compile(r" \s| $")
 #: Characters of a text that are encoded at a time, and bytes of a long pre-token.
 BLOCK, STEP = 1 << 16, 4096
-#: Entries of the caches of a Python worker: of words, and of neighbours.
-CACHE, PAIRS = 80_000, 400_000
+#: Entries of the caches of a Python worker: of words (about 200 bytes each), where memory is short and where there is room, and of neighbours.
+CACHE, ROOMY, PAIRS = 80_000, 240_000, 400_000
 
 
 def vocabulary_path() -> str:
@@ -71,7 +71,8 @@ def check_format(spec: dict) -> None:
 class Merges:
     """The merge list of one vocabulary file, as a transducer."""
 
-    def __init__(self, path: str):
+    def __init__(self, path: str, cache: int = CACHE):
+        self.room = cache
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
         check_format(spec)
@@ -143,7 +144,7 @@ class Merges:
     def _sizes(self, b: bytes) -> tuple[int, ...]:
         """As `sizes`, for a beginning that no token of three bytes or more has."""
         own = tuple(k for k in (2, 1) if k <= len(b) and b[:k] in self.whole)
-        if len(self.sizes) < 2 * CACHE:
+        if len(self.sizes) < 2 * self.room:
             self.sizes[b] = own
         return own
 
@@ -239,7 +240,7 @@ class Merges:
                     if len(b) <= self.lookahead:
                         ids = self.settle(b)
                         if len(words) > 1:  # else the stretch itself is kept
-                            if len(self.small) >= CACHE:
+                            if len(self.small) >= self.room:
                                 self.small.clear()
                             self.small[w] = ids
                     else:
@@ -247,7 +248,7 @@ class Merges:
                 out += ids
             known = tuple(out)
         if len(s) <= 64:
-            if len(self.cache) >= CACHE:
+            if len(self.cache) >= self.room:
                 self.older = dict(self.cache)
                 self.cache.clear()
             self.cache[s] = known
@@ -311,15 +312,15 @@ class Merges:
 
 
 @lru_cache(maxsize=2)
-def merges(path: str) -> Merges:
-    return Merges(path)
+def merges(path: str, cache: int = CACHE) -> Merges:
+    return Merges(path, cache)
 
 
-def encode_rows(path: str, with_ids: bool):
+def encode_rows(path: str, with_ids: bool, cache: int = CACHE):
     """For mapInArrow: (..., text) rows in, the same rows with tokens and digests out."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        m = merges(path)
+        m = merges(path, cache)
         for batch in batches:
             text = batch.column(batch.num_columns - 1)
             counts, digests, back, flat, ends = [], [], [], [], [0]
@@ -348,17 +349,17 @@ def encode_rows(path: str, with_ids: bool):
     return run
 
 
-def encode(docs: DataFrame, vocabulary: str | None = None, *, text: str = "text", keep: tuple[str, ...] = ("doc_id",), with_ids: bool = True) -> DataFrame:
-    """Token ids of every whole text, with their count and digests of the ids and of the text decoded from them."""
+def encode(docs: DataFrame, vocabulary: str | None = None, *, text: str = "text", keep: tuple[str, ...] = ("doc_id",), with_ids: bool = True, cache: int = CACHE) -> DataFrame:
+    """Token ids of every whole text, with their count and digests of the ids and of the text decoded from them; cache: words that a worker keeps."""
     workers(docs.sparkSession)
     rows = docs.select(*keep, F.col(text).alias("__text"))
     fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema.fields[:-1])
     out = fields + ", n_tokens long, ids_sha256 string, decoded_sha256 string" + ", token_ids array<int>" * with_ids
-    return rows.mapInArrow(encode_rows(vocabulary or vocabulary_path(), with_ids), out)
+    return rows.mapInArrow(encode_rows(vocabulary or vocabulary_path(), with_ids, cache), out)
 
 
 def op5_bpe_transducer(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return encode(table(spark, sf_dir, "documents"), with_ids=False)
+    return encode(table(spark, sf_dir, "documents"), with_ids=False, cache=ROOMY)
 
 
 QUERIES = {"op5_bpe_transducer": op5_bpe_transducer}
