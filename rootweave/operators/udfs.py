@@ -3,9 +3,10 @@
 from __future__ import annotations
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession, functions as F
-from pyspark.sql.functions import udtf
+from pyspark.sql import DataFrame, SparkSession, functions as F, types as T
+from pyspark.sql.functions import pandas_udf, udtf
 
 from ..sources.tables import workers
 from .kernel import contract
@@ -36,6 +37,13 @@ def merge_forests(a: DataFrame, b: DataFrame, bucket: str = "bucket") -> DataFra
     return a.groupBy(bucket).cogroup(b.groupBy(bucket)).applyInArrow(run, "lo long, hi long")
 
 
+@pandas_udf(T.ArrayType(T.StructType([T.StructField("lo", T.LongType()), T.StructField("hi", T.LongType())])))
+def forest_agg(lo: pd.Series, hi: pd.Series) -> list:
+    """A forest of a group's edges, as an aggregate. A group is held whole: for small ones only."""
+    ids, root = contract(lo.to_numpy(), hi.to_numpy())
+    return [{"lo": int(a), "hi": int(b)} for a, b in zip(root, ids, strict=True) if a != b]
+
+
 @udtf(returnType="vertex: bigint, component: bigint")
 class LocalComponents:
     """cc_local(TABLE(edges) PARTITION BY ...): components of each partition's edges (lo, hi)."""

@@ -410,6 +410,24 @@ def grouped_local(spark, sf_dir):
     return udfs.component_of_group(e, "bucket").select("vertex", "component")
 
 
+@query("merge_forests", cc_sql("sparse_bipartite"))
+def merge_forests(spark, sf_dir):
+    """Components of what is left when two halves of the edges are merged bucket by bucket."""
+    edges, vertices = canonical(spark, sf_dir, "sparse_bipartite")
+    halves = edges.select("lo", "hi", F.pmod("hi", F.lit(16)).alias("bucket"), F.pmod(F.col("lo") + F.col("hi"), F.lit(2)).alias("half"))
+    merged = udfs.merge_forests(halves.filter("half = 0"), halves.filter("half = 1"))
+    return connected_components(merged, vertices, src="lo", dst="hi").labels
+
+
+@query("forest_agg", CLOSED["turns"])
+def forest_agg(spark, sf_dir):
+    """Components from one forest for each conversation."""
+    workers(spark)
+    edges, vertices = canonical(spark, sf_dir, "turns")
+    forests = edges.groupBy(F.shiftright("lo", 20).alias("bucket")).agg(udfs.forest_agg("lo", "hi").alias("f"))
+    return connected_components(forests.select(F.inline("f")), vertices, src="lo", dst="hi").labels
+
+
 # ---- streams, run to what is there now ----
 
 

@@ -4,9 +4,9 @@ import pytest
 from pyspark.sql import functions as F
 
 from rootweave import registry
+from rootweave.functions.ids import encode, interleave
 from rootweave.operators import extensions, invariants, phases, skew, views
 from rootweave.operators.engine import connected_components
-from rootweave.operators.ids import encode, interleave
 from rootweave.operators.model import BadGraph, canonicalise
 from rootweave.plans import inspect
 from rootweave.sources import generate
@@ -244,3 +244,5 @@ def test_udtf_and_groups(spark):
     assert {(r.vertex, r.component) for r in udfs.component_of_group(edges, "g").collect()} == want
     merged = udfs.merge_forests(edges.select("lo", "hi", F.lit(0).alias("bucket")), edges.select("lo", "hi", F.lit(0).alias("bucket")))
     assert merged.count() == 3
+    forests = edges.union(edges).groupBy("g").agg(udfs.forest_agg("lo", "hi").alias("f")).select("g", F.inline("f"))
+    assert {tuple(r) for r in forests.collect()} == {(0, 0, 1), (0, 0, 2), (1, 10, 11)}
