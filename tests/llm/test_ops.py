@@ -4,7 +4,9 @@ import collections
 import hashlib
 import itertools
 import json
+import math
 import random
+import re
 import struct
 import tracemalloc
 import zlib
@@ -185,6 +187,16 @@ def test_op2_takes_long_assigned_values_whole(spark):
     assert clean == f'password = "{op2.MASK}" end'
 
 
+def test_op2_finds_the_secrets_of_the_documents_alone(spark):
+    """Runs of 32 and more hex digits are all secrets in these documents; numbers, addresses and mail names aren't."""
+    rows = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text")
+    got = op2.scan(rows, op2.fit(op2.labelled_findings(spark))).collect()
+    pattern = re.compile(r"(?<![0-9A-Fa-f])[0-9A-Fa-f]{32,}(?![0-9A-Fa-f])")
+    want = {(r.doc_id, m.start(), m.group()) for r in rows.collect() for m in pattern.finditer(r.text or "")}
+    assert want and {(r.doc_id, r.start, r.value) for r in got if r.is_secret} == want
+    assert any(not r.is_secret for r in got)
+
+
 # ---- 3 ----
 
 
@@ -416,6 +428,40 @@ def test_op8_finds_what_the_rule_accepts_at_any_offset(spark):
     assert got == {(10 + k, 1, 12) for k in range(9)} | {(30 + k, 2, 19) for k in range(9)}
 
 
+def op8_by_hand(texts, items):
+    """(doc, item) -> n_agree of the best consistent place, over every shift of every item; plain words, names and numbers only."""
+
+    def template(text):
+        return [("#", w) if w.isdigit() else ("N", w.lower()) if w[0].isupper() and w[1:].islower() else ("", w.lower()) for w in text.split()]
+
+    out = {}
+    for (d, text), (i, item) in itertools.product(texts, items):
+        a, b = template(item), template(text)
+        need = max(math.ceil(len(a) * op8.SHARE), min(op8.LEAST, len(a)))
+        for shift in range(1 - len(a), len(b)):
+            z = [(x, b[k + shift]) for k, x in enumerate(a) if 0 <= k + shift < len(b)]
+            z = [(x, y) for x, y in z if (x[0] == y[0] != "") or (x[1] == y[1] and "#" not in (x[0], y[0]))]
+            slots = {(x, y) for x, y in z if x[0] == y[0] != ""}
+            if len(z) >= need and len({x for x, _ in slots}) == len(slots):
+                out[d, i] = max(out.get((d, i), 0), len(z))
+    return out
+
+
+def test_op8_against_every_shift_of_every_item(spark):
+    rng = random.Random(8)
+    words = ["the", "of", "boat", "hill", "Ann", "Bob", "Cid", "river", "owns", "12", "7", "305", "why", "long"]
+    items = [(i, " ".join(rng.choice(words) for _ in range(rng.randint(3, 9)))) for i in range(12)]
+    texts = []
+    for d in range(150):
+        own = rng.choice(items)[1].split()
+        own = [rng.choice(words) if rng.random() < 0.25 else w for w in own]
+        texts.append((d, " ".join([rng.choice(words) for _ in range(rng.randint(0, 6))] + own + [rng.choice(words) for _ in range(rng.randint(0, 6))])))
+    bench = spark.createDataFrame(items, "item_id long, text string")
+    got = {(r.doc_id, r.item_id): r.n_agree for r in op8.leaks(docs(spark, texts), bench).collect()}
+    want = op8_by_hand(texts, items)
+    assert len(want) > 100 and got == want
+
+
 # ---- SQL and the pipeline ----
 
 
