@@ -7,9 +7,13 @@ geometric mean, wins and extremes of each variant.
 
 from __future__ import annotations
 
+import json
 import statistics
+import subprocess
+import sys
 import time
 from collections.abc import Callable
+from pathlib import Path
 
 from pyspark.sql import DataFrame, SparkSession, Window, functions as F
 
@@ -17,6 +21,7 @@ from . import baselines
 from .operators import kernel, phases
 from .operators.engine import connected_components, counters, local
 from .operators.model import canonicalise, vertices_of
+from .plans import inspect
 from .sources.tables import workers, written
 from .sources.workloads import WORKLOADS
 
@@ -126,6 +131,45 @@ def scaling(spark, sf_dir, partitions=(1, 2, 4, 8), **kw):
     return compared(spark, sf_dir, str(partitions[0]), {str(p): (lambda e, v, p=p: connected_components(e.repartition(p), v, src="lo", dst="hi").labels) for p in partitions}, **kw)
 
 
+def data_moved(spark: SparkSession, sf_dir: str, workloads=SMALL, engines=("hybrid", "relational", "forest", "star"), codes=("T3", "T4", "T5", "G5", "X1", "X2")) -> DataFrame:
+    """(workload, variant, name, value) of stages, tasks and bytes read, shuffled, spilled and written by engines and baselines."""
+    rows = []
+    for key in workloads:
+        e, v = prepared(spark, sf_dir, key)
+        for name, f in ({x: _cc(engine=x) for x in engines} | {c: baselines.ALL[c] for c in codes}).items():
+            got = inspect.moved(spark, lambda f=f: f(e, v).write.format("noop").mode("overwrite").save())
+            rows += [(key, name, what, n) for what, n in got.items()]
+    return spark.createDataFrame(rows, "workload string, variant string, name string, value long")
+
+
+def volumes(rows: DataFrame) -> DataFrame:
+    """The rows of `data_moved`, one line a graph and variant."""
+    return rows.groupBy("workload", "variant").pivot("name", ["stages", "tasks", *inspect.MOVED]).agg(F.first("value")).orderBy("workload", "shuffled", "variant")
+
+
+def threads(sf_dir: str, counts=(1, 2, 4, 8), workloads=("order_part", "copurchase_full"), runs: int = 3) -> list[tuple[str, str, float, float]]:
+    """Rows of `SCHEMA`: the default engine on so many cores, each in a session of its own; relative to the first count."""
+    out: list[tuple[str, str, float, float]] = []
+    for n in counts:
+        call = [sys.executable, "-c", f"from rootweave import experiments; experiments.on_cores({n}, {sf_dir!r}, {tuple(workloads)!r}, {runs})"]
+        root = str(Path(__file__).resolve().parents[1])
+        got = subprocess.run(call, cwd=root, capture_output=True, text=True, check=True).stdout.strip().splitlines()[-1]
+        out += [(key, str(n), s, s / next((x[2] for x in out if x[0] == key), s)) for key, s in json.loads(got).items()]
+    return out
+
+
+def on_cores(n: int, sf_dir: str, workloads, runs: int) -> None:
+    """Print the median seconds of each workload on n cores, after one run to warm up."""
+    spark = session(str(n))
+    took = {}
+    for key in workloads:
+        e, v = prepared(spark, sf_dir, key)
+        timed(lambda e=e, v=v: _cc()(e, v), 1)
+        took[key] = timed(lambda e=e, v=v: _cc()(e, v), runs)
+    spark.stop()
+    print(json.dumps(took))
+
+
 def access_profile(spark: SparkSession, sf_dir: str, workloads=SMALL) -> DataFrame:
     """(workload, jump, name, value, relative to skip) of parent reads, writes and path lengths."""
     out = None
@@ -222,17 +266,24 @@ def report(spark: SparkSession, sf_dir: str, out: str) -> None:
         got = written(rows(), "report")
         put(title, summary(got).orderBy("geomean"))
         put(f"{title}: by graph", got.groupBy("workload").pivot("variant").agg(F.round(F.first("seconds"), 2)).orderBy("workload"))
+    put("bytes moved", volumes(data_moved(spark, sf_dir, some)))
+
+
+def session(cores: str) -> SparkSession:
+    spark = SparkSession.builder.master(f"local[{cores}]").config("spark.sql.shuffle.partitions", "8").config("spark.ui.enabled", "false").config("spark.ui.showConsoleProgress", "false").config("spark.driver.memory", "6g").getOrCreate()
+    spark.sparkContext.setLogLevel("ERROR")
+    return spark
 
 
 def main() -> None:
     """python -m rootweave.experiments TABLES OUT [CORES]"""
-    import sys
-
     sf_dir, out, cores = [*sys.argv[1:], "8"][:3]
-    spark = SparkSession.builder.master(f"local[{cores}]").config("spark.sql.shuffle.partitions", "8").config("spark.ui.enabled", "false").config("spark.ui.showConsoleProgress", "false").config("spark.driver.memory", "6g").getOrCreate()
-    spark.sparkContext.setLogLevel("ERROR")
+    spark = session(cores)
     report(spark, sf_dir, out)
     spark.stop()
+    rows = [dict(zip(("workload", "cores", "seconds", "relative"), r, strict=True)) for r in threads(sf_dir)]
+    with open(out, "a") as f:
+        f.write(_table("cores", rows, ["workload", "cores", "seconds", "relative"]))
 
 
 if __name__ == "__main__":

@@ -9,7 +9,7 @@ from rootweave.operators import extensions, invariants, phases, skew, views
 from rootweave.operators.engine import connected_components
 from rootweave.operators.model import BadGraph, canonicalise
 from rootweave.plans import inspect
-from rootweave.sources import generate
+from rootweave.sources import generate, tables
 from tests.fixtures import GRAPHS, brute
 
 
@@ -246,3 +246,34 @@ def test_udtf_and_groups(spark):
     assert merged.count() == 3
     forests = edges.union(edges).groupBy("g").agg(udfs.forest_agg("lo", "hi").alias("f")).select("g", F.inline("f"))
     assert {tuple(r) for r in forests.collect()} == {(0, 0, 1), (0, 0, 2), (1, 10, 11)}
+
+
+def test_moved_counts_the_bytes_of_a_job_only(spark):
+    rows = spark.range(0, 1000, 1, 4)
+    save = lambda df: df.write.format("noop").mode("overwrite").save()
+    plain = inspect.moved(spark, lambda: save(rows))
+    assert (plain["stages"], plain["tasks"], plain["shuffled"]) == (1, 4, 0)
+    dealt = inspect.moved(spark, lambda: save(rows.repartition(3)))
+    assert dealt["stages"] == 2 and dealt["shuffled"] == dealt["fetched"] > 0
+
+
+def test_a_cluster_without_a_shared_folder_is_refused():
+    class Context:
+        master = "spark://host:7077"
+
+        def getConf(self):
+            return {}
+
+        @property
+        def _jsc(self):
+            return self
+
+        sc = lambda self: self
+        getCheckpointDir = lambda self: self
+        isEmpty = lambda self: True
+
+    class Session:
+        sparkContext, conf = Context(), {}
+
+    with pytest.raises(ValueError, match="spark.checkpoint.dir"):
+        tables.shared_dir(Session())
