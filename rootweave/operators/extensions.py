@@ -2,12 +2,17 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
-from ..sources.tables import written
-from . import phases
+from ..sources.tables import workers, written
+from . import phases, vectors as near
 from .engine import connected_components
 from .model import both_ways
+from .vectors import by_length
 
 
 def spanning_forest(edges: DataFrame, vertices: DataFrame) -> DataFrame:
@@ -56,24 +61,25 @@ def lsh_pairs(vectors: DataFrame, key: str, vector: str, threshold: float, plane
     Signs agree with odds p = 1 - acos(cosine) / pi, so a pair is found with odds
     1 - (1 - p ** planes) ** bands: by default at least 0.95 from cosine 0.38 on.
     """
-    import numpy as np
-
     rng = np.random.default_rng(seed)
     width = vectors.select(F.max(F.size(vector))).first()[0] or 0
-    unit = vectors.select(F.col(key).alias("v"), F.transform(vector, lambda x: x.cast("double")).alias("x"))
-    unit = unit.withColumn("norm", F.sqrt(F.aggregate("x", F.lit(0.0), lambda s, c: s + c * c)))
-
-    def sign(k: int):
-        plane = F.array(*[F.lit(float(c)) for c in rng.standard_normal(width)])
-        return F.when(F.aggregate(F.zip_with("x", plane, lambda a, b: a * b), F.lit(0.0), lambda s, c: s + c) >= 0, 1 << k).otherwise(0)
-
-    hashes = F.array(*[F.struct(F.lit(b).alias("band"), sum((sign(k) for k in range(planes)), F.lit(0)).alias("h")) for b in range(bands)])
-    banded = written(unit.select("v", F.explode(hashes).alias("k")).select("v", "k.band", "k.h"), "bands")
-    a, b = banded.withColumnRenamed("v", "lo"), banded.withColumnRenamed("v", "hi")
-    pairs = a.join(b, ["band", "h"]).filter("lo < hi").select("lo", "hi").distinct()  # ids only; the vectors come after
-    x, y = (unit.select(F.col("v").alias(c), F.col("x").alias(f"x{i}"), F.col("norm").alias(f"n{i}")) for c, i in (("lo", 1), ("hi", 2)))
-    dot = F.aggregate(F.zip_with("x1", "x2", lambda p, q: p * q), F.lit(0.0), lambda s, c: s + c)
-    return pairs.join(x, "lo").join(y, "hi").filter(dot >= threshold * F.col("n1") * F.col("n2")).select("lo", "hi")
+    # the draws of a plane follow one another, planes in order of (band, sign)
+    normal = rng.standard_normal((bands * planes, width))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            h = np.zeros((batch.num_rows, bands), np.int64)
+            for rows, x in by_length(batch.column(1)).values():
+                signs = ~(x @ normal[:, : x.shape[1]].T < 0)
+                h[rows] = (signs.reshape(len(rows), bands, planes) << np.arange(planes)).sum(axis=2) + (np.arange(bands) << planes)
+            flat = pa.array(h.reshape(-1))
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.ListArray.from_arrays(pa.array(np.arange(len(h) + 1, dtype=np.int32) * bands), flat)], ["v", "x", "bands"])
+
+    workers(vectors.sparkSession)
+    kept = vectors.filter(F.col(key).isNotNull() & F.forall(vector, lambda c: c.isNotNull())).select(F.col(key).cast("long").alias("v"), F.col(vector).cast("array<double>").alias("x"))
+    banded = written(kept.mapInArrow(run, "v long, x array<double>, bands array<long>"), "bands")
+    most = banded.select(F.explode("bands").alias("g")).groupBy("g").count().agg(F.max("count")).first()[0] or 0
+    return near.pairs(banded, "v", "x", threshold, F.col("bands"), most).distinct()
 
 
 def start_depths(parent: DataFrame) -> DataFrame:
