@@ -30,3 +30,7 @@ def test_lsh_pairs_join_no_pairs(spark):
     found, every = {tuple(r) for r in got.collect()}, {tuple(r) for r in vectors.pairs(df, "vec_id", "embedding", 0.380001).collect()}
     assert found <= every
     assert len(found) > 0.9 * len(every)
+
+
+def test_similarity_workload_has_no_join(spark, sf):
+    assert "Join" not in WORKLOADS["similarity"].graph(spark, sf)[0]._jdf.queryExecution().optimizedPlan().toString()
