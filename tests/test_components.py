@@ -277,3 +277,23 @@ def test_a_cluster_without_a_shared_folder_is_refused():
 
     with pytest.raises(ValueError, match="spark.checkpoint.dir"):
         tables.shared_dir(Session())
+
+
+@pytest.mark.parametrize("code", ["P3", "P3_pull", "P3_auto"])
+def test_searches_run_together(spark, code):
+    """Three hundred components take no more jobs than one."""
+    from rootweave import baselines
+
+    find = {**baselines.ALL, **baselines.MODES}[code]
+    jobs = []
+    for n in (1, 300):
+        rows = [(10 * i + a, 10 * i + b) for i in range(n) for a, b in ((0, 5), (5, 3), (3, 7))]
+        edges = spark.createDataFrame([(min(r), max(r)) for r in rows], "lo long, hi long")
+        vertices = spark.createDataFrame([(10 * i + k,) for i in range(n) for k in (0, 3, 5, 7, 9)], "v long")
+        group = f"{code}-{n}"
+        spark.sparkContext.setJobGroup(group, group)
+        got = dict(find(edges, vertices).collect())
+        spark.sparkContext.setLocalProperty("spark.jobGroup.id", None)
+        jobs.append(len(spark.sparkContext.statusTracker().getJobIdsForGroup(group)))
+        assert got == {10 * i + k: 10 * i + (9 if k == 9 else 0) for i in range(n) for k in (0, 3, 5, 7, 9)}
+    assert jobs[1] <= jobs[0] + 10
