@@ -297,3 +297,19 @@ def test_searches_run_together(spark, code):
         jobs.append(len(spark.sparkContext.statusTracker().getJobIdsForGroup(group)))
         assert got == {10 * i + k: 10 * i + (9 if k == 9 else 0) for i in range(n) for k in (0, 3, 5, 7, 9)}
     assert jobs[1] <= jobs[0] + 10
+
+
+def test_recursive_sql_beyond_the_row_limit(spark):
+    """More walks than the session lets a recursive query have, in several rounds; the setting stays as it was."""
+    from rootweave import baselines
+
+    name = "spark.sql.cteRecursionRowLimit"
+    before = spark.conf.get(name)
+    spark.conf.set(name, "50")
+    try:
+        edges = spark.createDataFrame([(100 * c + i, 100 * c + i + 1) for c in range(4) for i in range(15)], "lo long, hi long")
+        got = dict(baselines.ALL["X3"](edges, spark.createDataFrame([(100 * c + i,) for c in range(4) for i in range(17)], "v long")).collect())
+        assert spark.conf.get(name) == "50"
+    finally:
+        spark.conf.set(name, before)
+    assert got == {100 * c + i: 100 * c + (16 if i == 16 else 0) for c in range(4) for i in range(17)}
