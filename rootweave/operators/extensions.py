@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame, functions as F
 from ..sources.tables import workers, written
 from . import phases, vectors as near
 from .engine import connected_components
-from .model import both_ways
+from .model import canonicalise, oriented
 from .vectors import by_length
 
 
@@ -93,8 +93,21 @@ def start_depths(parent: DataFrame) -> DataFrame:
         table_ = step.select("v", "p", "depth")
 
 
-def profile(edges: DataFrame, vertices: DataFrame) -> DataFrame:
-    """n, directed m, smallest, mean and largest degree, isolated vertices."""
-    d = both_ways(edges).groupBy(F.col("a").alias("v")).agg(F.count(F.lit(1)).alias("d"))
-    all_ = vertices.join(d, "v", "left").select(F.coalesce("d", F.lit(0)).alias("d"))
-    return all_.agg(F.count(F.lit(1)).alias("n"), F.sum("d").alias("m"), F.min("d").alias("d_min"), F.round(F.avg("d"), 4).alias("d_avg"), F.max("d").alias("d_max"), F.count_if(F.col("d") == 0).alias("isolated"))
+def degrees(vertices: DataFrame, rows: DataFrame, kind: str = "edges") -> DataFrame:
+    """(v, d, own) of the vertices (v) and of all ends: a vertex, its degree, and whether it is listed.
+
+    kind says what the rows are: "edges" (src, dst) in any form, "pairs" (src, dst) that
+    hold every undirected edge once, or "degrees" (v, d), perhaps in parts.
+    """
+    listed = vertices.select(F.col("v").cast("long").alias("v"), F.lit(0).cast("long").alias("d"), F.lit(True).alias("own"))
+    if kind == "degrees":
+        ends = rows.select("v", "d")
+    else:
+        pairs = canonicalise(rows) if kind == "edges" else oriented(rows)
+        ends = pairs.select(F.explode(F.array("lo", "hi")).alias("v"), F.lit(1).cast("long").alias("d"))
+    return listed.unionAll(ends.withColumn("own", F.lit(False))).groupBy("v").agg(F.sum("d").alias("d"), F.max("own").alias("own"))
+
+
+def profile(degrees: DataFrame) -> DataFrame:
+    """Over the listed vertices n, directed m, smallest, mean and largest degree, isolated vertices."""
+    return degrees.filter("own").agg(F.count(F.lit(1)).alias("n"), F.sum("d").alias("m"), F.min("d").alias("d_min"), F.round(F.avg("d"), 4).alias("d_avg"), F.max("d").alias("d_max"), F.count_if(F.col("d") == 0).alias("isolated"))
