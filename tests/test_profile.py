@@ -31,7 +31,7 @@ def against_sql(spark, folder, name, con):
     return want
 
 
-@pytest.mark.parametrize("name", ["graph_profile"])
+@pytest.mark.parametrize("name", ["graph_profile", "measure_spreads"])
 def test_no_tables_in_between(spark, sf, name, monkeypatch):
     def refuse(*_):
         raise AssertionError("a table was written")
@@ -116,6 +116,7 @@ def test_unlisted_ends_and_empty_graphs(spark, sf, tmp_path):
     con = odd_tables(sf, tmp_path)
     rows = against_sql(spark, tmp_path, "graph_profile", con)
     assert sum(r[5] == 0 for r in rows) == 6  # n, of the graphs of events
+    against_sql(spark, tmp_path, "measure_spreads", con)
 
 
 def test_many_items_take_the_sql(spark, sf, monkeypatch):
