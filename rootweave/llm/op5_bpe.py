@@ -13,7 +13,9 @@ A text is taken in blocks of `BLOCK` characters that end where a pre-token begin
 pre-token of more bytes than the lookahead goes through the window. Shorter ones are
 settled at once by a search for the one compatible path, and kept in bounded caches.
 Digests of ids and of the decoded text are fed block by block, so beside its text a
-row takes constant memory (the list of ids is only made if it is asked for).
+row takes constant memory (the list of ids is only made if it is asked for). Rows are
+taken and returned in pieces of `PIECE` bytes of text, and where memory is short the
+caches end with their task: workers outlive it, and hold only the merge list then.
 
 Inputs: null texts count as empty (no tokens); any length is encoded whole; rows
 are independent, so ties, repeats and other columns don't matter; an empty table
@@ -35,7 +37,7 @@ import regex
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from ..sources.tables import table, workers
-from .textblocks import trim
+from .textblocks import pieces, trim
 
 #: How the byte-level scheme cuts a text before merging (fixed value of the vocabulary file's format).
 PRETOKEN = regex.compile(r"""'(?:[sdmt]|ll|ve|re)| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+""")
@@ -44,8 +46,10 @@ CUT = regex.compile(r" (?=\S)")
 SPACES = regex.compile(r" \s| $")
 #: Characters of a text that are encoded at a time, and bytes of a long pre-token.
 BLOCK, STEP = 1 << 16, 4096
+#: Bytes of text whose rows are held, with all their ids, at a time.
+PIECE = 1 << 20
 #: Entries of the caches of a Python worker: of words (about 200 bytes each), where memory is short and where there is room, and of neighbours.
-CACHE, ROOMY, PAIRS = 80_000, 240_000, 400_000
+CACHE, ROOMY, PAIRS = 40_000, 240_000, 400_000
 
 
 def vocabulary_path() -> str:
@@ -68,6 +72,10 @@ def check_format(spec: dict) -> None:
         raise ValueError("not a byte-level BPE vocabulary without a normalizer and a prefix space")
 
 
+#: The lower half of a number that holds two.
+ID = (1 << 32) - 1
+
+
 class Merges:
     """The merge list of one vocabulary file, as a transducer."""
 
@@ -81,10 +89,10 @@ class Merges:
         self.special = {x["content"]: x["id"] for x in spec.get("added_tokens", [])}
         self.id = {raw(s): i for s, i in spec["model"]["vocab"].items() if s not in self.special}
         pairs = (m if isinstance(m, list) else m.split(" ") for m in spec["model"]["merges"])
-        self.rank: dict[tuple[int, int], tuple[int, int]] = {}
+        self.rank: dict[int, int] = {}  # left token << 32 | right -> rank << 32 | product
         for r, (a, b) in enumerate(pairs):
             a, b = raw(a), raw(b)
-            self.rank.setdefault((self.id[a], self.id[b]), (r, self.id[a + b]))
+            self.rank.setdefault(self.id[a] << 32 | self.id[b], r << 32 | self.id[a + b])
         n = 1 + max([*self.id.values(), *self.special.values()])
         self.bytes = [b""] * n
         for b, i in self.id.items():
@@ -93,13 +101,13 @@ class Merges:
             self.bytes[i] = s.encode()
         self.texts = [str(i) for i in range(n)]
         #: The longest product of a merge: what lies further ahead can't touch the token that ends here.
-        self.lookahead = max([1, *(len(self.bytes[made]) for _, made in self.rank.values())])
+        self.lookahead = max([1, *(len(self.bytes[made]) for made in map(ID.__and__, self.rank.values()))])
         #: Bytes that can be open at worst: a decision hangs on a chain of merges, each of which acts once.
         self.most_open = (len(self.rank) + 1) * self.lookahead
         self.single = [self.id[bytes([b])] for b in range(256)]
         self.fits: dict[int, bool] = {}  # first token << 32 | second
         whole = {b: i for b, i in self.id.items() if len(b) == 1 or self._merge(self._halves(b)) == [i]}
-        self.whole = whole
+        self.whole = self.id if len(whole) == len(self.id) else whole
         sizes: dict[bytes, set[int]] = {}
         for b in whole:
             sizes.setdefault(b[:3], set()).add(len(b))
@@ -119,6 +127,11 @@ class Merges:
         self.small: dict[str, list[int]] = {}
         self.special_cut = regex.compile("(" + "|".join(map(regex.escape, sorted(self.special, key=len, reverse=True))) + ")") if self.special else None
 
+    def forget(self) -> None:
+        """Empty the caches."""
+        for known in (self.cache, self.older, self.small, self.fits):
+            known.clear()
+
     def _halves(self, b: bytes) -> list[int]:
         return [self.single[x] for x in b]
 
@@ -126,11 +139,11 @@ class Merges:
         """Apply the merges to a short sequence: defines which neighbours fit."""
         rank = self.rank
         while len(ids) > 1:
-            best = min(((rank[p][0], i) for i, p in enumerate(zip(ids, ids[1:], strict=False)) if p in rank), default=None)
+            best = min(((r, i) for i, (a, b) in enumerate(zip(ids, ids[1:], strict=False)) if (r := rank.get(a << 32 | b)) is not None), default=None)
             if best is None:
                 break
-            i = best[1]
-            ids[i : i + 2] = [rank[ids[i], ids[i + 1]][1]]
+            r, i = best
+            ids[i : i + 2] = [r & ID]
         return ids
 
     def compatible(self, a: int, b: int) -> bool:
@@ -321,7 +334,7 @@ def encode_rows(path: str, with_ids: bool, cache: int = CACHE):
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = merges(path, cache)
-        for batch in batches:
+        for batch in (x for b in batches for x in pieces(iter([b]), b.schema.names[-1], PIECE)):
             text = batch.column(batch.num_columns - 1)
             counts, digests, back, flat, ends = [], [], [], [], [0]
             for value in text:
@@ -344,6 +357,8 @@ def encode_rows(path: str, with_ids: bool, cache: int = CACHE):
                 cols.append(pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(np.concatenate(flat) if flat else [], pa.int32())))
                 names.append("token_ids")
             yield pa.RecordBatch.from_arrays(cols, names)
+        if cache <= CACHE:
+            m.forget()
         trim()
 
     return run
